@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.llm import packing, token_counts, token_files
+from starpass.llm import packing, simhash, token_counts, token_files
 from starpass.llm.tokens import tokenizer_path
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -21,6 +21,11 @@ def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.token_digests(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
 
+def op3_simhash_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Components of all documents whose fingerprints differ in two bits or fewer."""
+    return simhash.near_duplicates(documents(spark, sf_dir), width=3, radius=2)
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Tokens of every document by the compiled transducer."""
     return token_counts.count_tokens(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
@@ -31,6 +36,6 @@ def op8_power_of_two_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op4_token_counts, op8_power_of_two_packing)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op8_power_of_two_packing)}
 
 ORACLES: dict[str, str] = {}
