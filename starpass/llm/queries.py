@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.llm import packing, simhash, token_counts, token_files
+from starpass.llm import embedding_dedup, line_dedup, packing, simhash, token_counts, token_files
 from starpass.llm.tokens import tokenizer_path
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -31,11 +31,38 @@ def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
 
+def op5_cuckoo_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All documents without lines of at least 20 characters that three documents or more hold."""
+    return line_dedup.drop_repeated_lines(documents(spark, sf_dir))
+
+
+def op6_hyperplane_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Links and components of all embeddings at a cosine of 0.95 or more."""
+    return embedding_dedup.near_duplicates(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
+
+
 def op8_power_of_two_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Binary-length pieces of all documents."""
     return packing.pack_documents(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op8_power_of_two_packing)}
-
-ORACLES: dict[str, str] = {}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op8_power_of_two_packing)}
+
+CLEAN_LINES_SQL = """
+with lines as (
+  select doc_id, unnest(string_split(coalesce(text, ''), chr(10))) as line,
+    generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) as pos
+  from documents),
+keyed as (
+  select *, translate(trim(line, chr(32) || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as key from lines),
+held as (
+  select key, max(doc_id) as last_doc from keyed where length(key) >= 20 group by key having count(distinct doc_id) >= 3)
+select k.doc_id, k.pos, k.line, h.key is not null and k.doc_id <> h.last_doc as dropped from keyed k left join held h on k.key = h.key
+"""
+
+ORACLES: dict[str, str] = {
+    "op5_cuckoo_line_dedup": f"""
+select doc_id, count(*) as n_lines, count(*) filter (where dropped) as n_dropped,
+  sha256(coalesce(string_agg(line, chr(10) order by pos) filter (where not dropped), '')) as kept_sha256
+from ({CLEAN_LINES_SQL}) group by doc_id""",
+}
