@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.llm import embedding_dedup, line_dedup, packing, simhash, token_counts, token_files
+from starpass.llm import embedding_dedup, line_dedup, packing, quality, simhash, token_counts, token_files
 from starpass.llm.tokens import tokenizer_path
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -46,7 +46,13 @@ def op8_power_of_two_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op8_power_of_two_packing)}
+def op10_ngram_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Base rules and calibrated n-gram classifier, fitted on the labels, over all documents."""
+    docs = documents(spark, sf_dir)
+    return quality.judge(docs, quality.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op8_power_of_two_packing, op10_ngram_quality)}
 
 CLEAN_LINES_SQL = """
 with lines as (
