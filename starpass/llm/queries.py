@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.llm import embedding_dedup, line_dedup, packing, quality, simhash, token_counts, token_files
+from starpass.llm import embedding_dedup, line_dedup, mixing, packing, quality, simhash, token_counts, token_files
 from starpass.llm.tokens import tokenizer_path
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -16,6 +16,11 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def op1_min_cost_mixture(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words that a mixture of all sources takes from each document."""
+    return mixing.mix_single(documents(spark, sf_dir))
+
+
 def op2_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Simple-8b token files of all documents, written and read back."""
     return token_files.token_digests(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
@@ -52,7 +57,7 @@ def op10_ngram_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(docs, quality.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op8_power_of_two_packing, op10_ngram_quality)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_min_cost_mixture, op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op8_power_of_two_packing, op10_ngram_quality)}
 
 CLEAN_LINES_SQL = """
 with lines as (
