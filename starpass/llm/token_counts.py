@@ -33,7 +33,7 @@ SPACE, LETTER, DIGIT, OTHER = 0, 1, 2, 3
 #: What may follow an apostrophe to make a pre-token of its own.
 CONTRACTIONS = ("'s", "'t", "'re", "'ve", "'m", "'ll", "'d")
 LONGEST = 64
-CHUNK = 512
+CHUNK = 128
 BATCH_CHARS = 2 << 20
 #: Most transitions that a worker keeps; the table is then started anew.
 MOST_EDGES = 2_000_000
@@ -100,19 +100,31 @@ class CountTransducer:
     def counts_of(self, states: np.ndarray) -> np.ndarray:
         """Tokens of the states' texts, asked of the library for many new ones at once."""
         missing = np.unique(states[self.tokens[states] < 0])
-        joined: list[tuple[int, str]] = []
-        for s in missing.tolist():
-            t = self.text(s)
-            if self.plain[s]:
-                joined.append((s, t if t[0] == " " else "\n" + t))
-            else:
-                self.tokens[s] = self.count(t)
-        for i in range(0, len(joined), 2000):
-            part = joined[i : i + 2000]
-            ids = np.array(self.tokenizer.encode_batch_fast(["".join(t for _, t in part)], add_special_tokens=False)[0].ids, np.int64)
-            ends = np.searchsorted(np.cumsum(self.n_bytes[ids]), np.cumsum([len(t.encode()) for _, t in part])) + 1
-            took = np.diff(ends, prepend=0) - [self.newline * (t[0] == "\n") for _, t in part]
-            self.tokens[[s for s, _ in part]] = took
+        for s in missing[~self.plain[missing]].tolist():
+            self.tokens[s] = self.count(self.text(s))
+        missing = missing[self.plain[missing]]
+        for i in range(0, len(missing), 4000):
+            part = missing[i : i + 4000]
+            # The paths, from their ends; a new line stands before those that do not begin with a space, to part them.
+            chars, at, lane = [], part.astype(np.int64), np.arange(len(part))
+            while len(at):
+                chars.append((lane, self.char[at]))
+                at = self.parent[at]
+                at, lane = at[at > 0], lane[at > 0]
+            lanes = np.concatenate([x for x, _ in chars])
+            codes = np.concatenate([x for _, x in chars])
+            first = np.zeros(len(part), np.int32)
+            first[lanes] = codes  # the last that is written is the path's first character
+            bare = np.flatnonzero(first != 32)
+            lanes, codes = np.concatenate([lanes, bare]), np.concatenate([codes, np.full(len(bare), 10, np.int32)])
+            order = np.argsort(lanes[::-1], kind="stable")
+            codes = codes[::-1][order]
+            ids = np.array(self.tokenizer.encode_batch_fast([codes.astype("<u4").tobytes().decode("utf-32-le")], add_special_tokens=False)[0].ids, np.int64)
+            width = 1 + (codes > 0x7F) + (codes > 0x7FF) + (codes > 0xFFFF)
+            ends = np.cumsum(np.bincount(lanes[::-1][order], width, len(part))).astype(np.int64)
+            took = np.diff(np.searchsorted(np.cumsum(self.n_bytes[ids]), ends) + 1, prepend=0)
+            took[bare] -= self.newline
+            self.tokens[part] = took
         return self.tokens[states]
 
     def _grow(self, states: np.ndarray, codes: np.ndarray) -> np.ndarray:
@@ -171,6 +183,12 @@ class CountTransducer:
             return text + c, 0, True
         return c, self._closed(text), False
 
+    def _missing(self, key: int) -> bool:
+        at = ((key * 0x9E3779B97F4A7C15) & 0xFFFFFFFFFFFFFFFF) >> int(self.shift)
+        while self.keys[at] >= 0 and self.keys[at] != key:
+            at = (at + 1) & self.mask
+        return bool(self.keys[at] < 0)
+
     def _insert(self, keys: np.ndarray) -> None:
         """Compile new transitions."""
         states, codes = keys >> 21, keys & 0x1FFFFF
@@ -179,13 +197,13 @@ class CountTransducer:
         if grow.any():
             self._put(keys[grow], self._grow(states[grow], codes[grow]), np.zeros(int(grow.sum()), np.int64))
         if cut.any():
-            opens = np.array([self._path(chr(c)) for c in codes[cut].tolist()])
-            self._put(keys[cut], opens, self.counts_of(states[cut]))
+            counts = self.counts_of(states[cut])
+            self._put(keys[cut], self.target[self._find(codes[cut])], counts)
         for key, state, code in zip(*(x[~plain].tolist() for x in (keys, states, codes)), strict=True):
             text, emitted, grows = self._odd_step(state, code)
             if grows:
                 self._path(text)  # its last transition is this one
-            else:
+            elif self._missing(key):
                 self._put(np.array([key]), np.array([self._path(text)]), np.array([emitted]))
 
     def _put(self, keys: np.ndarray, to: np.ndarray, emitted: np.ndarray) -> None:
@@ -210,19 +228,30 @@ class CountTransducer:
             at[left] = (at[left] + 1) & self.mask
         self.n_edges += len(keys)
 
-    def _find(self, keys: np.ndarray) -> np.ndarray:
-        """Slots of the transitions, which are compiled first if they are new."""
+    def _probe(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Slots of the transitions, and which of them are not compiled yet."""
         at = ((keys.view(np.uint64) * _MULTIPLY) >> self.shift).astype(np.int64)
         got = self.keys[at]
         wrong = np.flatnonzero(got != keys)
+        missing = []
         while len(wrong):
-            empty = wrong[got[wrong] < 0]
-            if len(empty):
-                self._insert(np.unique(keys[empty]))
-                return self._find(keys)
+            found = got[wrong]
+            missing.append(wrong[found < 0])
+            wrong = wrong[found >= 0]
             at[wrong] = (at[wrong] + 1) & self.mask
             got[wrong] = self.keys[at[wrong]]
             wrong = wrong[got[wrong] != keys[wrong]]
+        return at, np.concatenate(missing) if missing else wrong
+
+    def _find(self, keys: np.ndarray) -> np.ndarray:
+        """Slots of the transitions, which are compiled first if they are new."""
+        at, missing = self._probe(keys)
+        if len(missing):
+            mask = self.mask
+            self._insert(np.unique(keys[missing]))
+            if self.mask != mask:
+                return self._find(keys)
+            at[missing] = self._probe(keys[missing])[0]
         return at
 
     # -- running
