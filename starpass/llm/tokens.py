@@ -16,9 +16,14 @@ import numpy as np
 #: The white space of the byte-level pre-tokenizer's pattern (Unicode White_Space).
 WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
 _SEGMENT = re.compile(f"[{WHITE}]*[^{WHITE}]+|[{WHITE}]+")
+#: The letters and digits of Latin-1. Texts within Latin-1 also fall apart where these meet other characters,
+#: but for letters after an apostrophe.
+LATIN = "0-9A-Za-z\xaa\xb5\xba\xb2\xb3\xb9\xbc-\xbe\xc0-\xd6\xd8-\xf6\xf8-\xff"
+_LATIN_SEGMENT = re.compile(f"[{WHITE}]*[{LATIN}]+|[{WHITE}]*[^{WHITE}{LATIN}]+(?:(?<=')[{LATIN}]+)?|[{WHITE}]+")
+_BEYOND_LATIN = re.compile("[^\x00-\xff]")
 _WHITE_SET = frozenset(WHITE)
-#: Most cached segments, and the longest one that is kept; beyond these the library is simply called again.
-CACHE_SEGMENTS, CACHE_CHARS = 600_000, 64
+#: Segments in each of the two generations of the cache, and the longest one that is kept; beyond these the library is called again.
+CACHE_SEGMENTS, CACHE_CHARS = 400_000, 64
 
 
 class SegmentEncoder:
@@ -30,6 +35,7 @@ class SegmentEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.cache: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         vocab = self.tokenizer.get_vocab()
         self.n_bytes = np.zeros(max(vocab.values(), default=0) + 1, np.int64)
         for token, i in vocab.items():
@@ -38,51 +44,56 @@ class SegmentEncoder:
     def _raw(self, text: str) -> bytes:
         return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _learn(self, segments: set[str]) -> dict[str, bytes]:
+    def _learn(self, segments: list[str]) -> None:
         """Ids of unseen segments: those that start with white space are joined, encoded at once and cut at their ends."""
-        found: dict[str, bytes] = {}
-        joined: list[str] = []
+        cache, white = self.cache, _WHITE_SET
+        joined = [s for s in segments if s[0] in white and s[-1] not in white]
+        bare = [s for s in segments if s[0] not in white]
         for s in segments:
-            if s[0] in _WHITE_SET and s[-1] not in _WHITE_SET:
-                joined.append(s)
-            else:
-                found[s] = self._raw(s)
-        for i in range(0, len(joined), 2000):
-            part = joined[i : i + 2000]
-            got = self.tokenizer.encode_batch_fast(["".join(part)], add_special_tokens=False)[0]
-            ids = np.asarray(got.ids, "<u4")
-            ends = np.cumsum([len(s.encode()) for s in part])
-            cut = np.searchsorted(np.cumsum(self.n_bytes[ids]), ends) + 1
-            at = 0
-            for s, c in zip(part, cut.tolist(), strict=True):
-                found[s] = ids[at:c].tobytes()
-                at = c
-        return found
+            if s[0] in white and s[-1] in white:
+                cache[s] = self._raw(s)
+        # A new line ends what stands before it and stays a token of its own before anything but white space.
+        for part, lead in [(joined[i : i + 4000], "") for i in range(0, len(joined), 4000)] + [(bare[i : i + 4000], "\n") for i in range(0, len(bare), 4000)]:
+            text = lead + lead.join(part)
+            ids = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u4")
+            sizes = np.fromiter(map(len, part) if text.isascii() else (len(s.encode()) for s in part), np.int64, len(part)) + len(lead)
+            ends = 4 * (np.searchsorted(np.cumsum(self.n_bytes[ids]), np.cumsum(sizes)) + 1)
+            data, at, skip = ids.tobytes(), 0, 4 * len(lead)
+            for s, end in zip(part, ends.tolist(), strict=True):
+                cache[s] = data[at + skip : end]
+                at = end
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers; a null text counts as empty."""
-        pieces: list[list[str] | None] = []
+        if len(self.cache) > CACHE_SEGMENTS:
+            self.cache, self.older = {}, self.cache
+        look, older = self.cache.get, self.older
+        rows: list[tuple[list[str], list[bytes | None]] | None] = []
         unseen: set[str] = set()
         for t in texts:
             if t and any(s in t for s in self.specials):
-                pieces.append(None)  # special strings are cut out by the library before anything else
+                rows.append(None)  # special strings are cut out by the library before anything else
                 continue
-            found = _SEGMENT.findall(t) if t else []
-            unseen.update(found)
-            pieces.append(found)
-        unseen.difference_update(self.cache)
-        if len(self.cache) + len(unseen) > CACHE_SEGMENTS:
-            keep = self.cache
-            self.cache = {}
-            fresh = {s for p in pieces if p for s in p}
-            self.cache.update((s, keep[s]) for s in fresh if s in keep)
-        new = self._learn(unseen)
-        look = self.cache
-        look.update(new)
-        out = [self._raw(t) if p is None else b"".join(map(look.__getitem__, p)) for t, p in zip(texts, pieces, strict=True)]
-        for s in new:
+            found = (_SEGMENT if _BEYOND_LATIN.search(t) else _LATIN_SEGMENT).findall(t) if t else []
+            ids = list(map(look, found))
+            if None in ids:
+                unseen.update(s for s, x in zip(found, ids, strict=True) if x is None)
+            rows.append((found, ids))
+        if older and unseen:
+            known = unseen.intersection(older)
+            unseen.difference_update(known)
+            self.cache.update((s, older[s]) for s in known)
+        self._learn(list(unseen))
+        out = []
+        for t, row in zip(texts, rows, strict=True):
+            if row is None:
+                out.append(self._raw(t))
+            else:
+                found, ids = row
+                out.append(b"".join([look(s) if x is None else x for s, x in zip(found, ids, strict=True)] if None in ids else ids))
+        for s in unseen:
             if len(s) > CACHE_CHARS:
-                del look[s]
+                del self.cache[s]
         return out
 
 
