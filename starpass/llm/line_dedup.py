@@ -186,40 +186,55 @@ _TO_LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 _BLANK_BYTES = BLANK.encode()
 
 
-def _cleaned(batches: Iterator[pa.RecordBatch], with_text: bool) -> Iterator[pa.RecordBatch]:
-    """Columns: doc_id, text, drops."""
+def _without(text: bytes, drops: pa.Scalar, second: int) -> tuple[bytes, int, int]:
+    """The text without the lines whose key is among the drops, its lines before, and how many are gone."""
     import xxhash
 
-    digest = xxhash.xxh64_digest
-    second = xxhash.xxh64_intdigest(SECOND_SEED.to_bytes(4, "little"), 42)  # Spark hashes a column from the hash of the one before
-
-    def stays(line: bytes, gone: set[bytes]) -> bool:
+    lines = text.split(b"\n")
+    if not drops.is_valid or not len(drops):
+        return text, len(lines), 0
+    gone = {x["h1"].to_bytes(8, "big", signed=True) + x["h2"].to_bytes(8, "big", signed=True) for x in drops.as_py()}
+    kept = []
+    for line in lines:
         key = line.strip(_BLANK_BYTES).translate(_TO_LOWER)
-        return digest(key, 42) + digest(key, second) not in gone
+        if xxhash.xxh64_digest(key, 42) + xxhash.xxh64_digest(key, second) not in gone:
+            kept.append(line)
+    return b"\n".join(kept), len(lines), len(lines) - len(kept)
+
+
+def _second_seed() -> int:
+    """Spark hashes a column from the hash of the one before it."""
+    import xxhash
 
+    return xxhash.xxh64_intdigest(SECOND_SEED.to_bytes(4, "little"), 42)
+
+
+def _cleaned(batches: Iterator[pa.RecordBatch], with_text: bool) -> Iterator[pa.RecordBatch]:
+    """Columns: doc_id, text, drops."""
+    second = _second_seed()
     for batch in batches:
         drops = batch.column(2)
-        n_lines, n_dropped, digests, texts = [], [], [], []
-        for k, text in enumerate(batch.column(1).to_pylist()):
-            data = (text or "").encode("utf-8", "surrogatepass")
-            lines = data.split(b"\n")
-            n = len(lines)
-            if drops[k].is_valid and len(drops[k]):
-                gone = {x["h1"].to_bytes(8, "big", signed=True) + x["h2"].to_bytes(8, "big", signed=True) for x in drops[k].as_py()}
-                lines = [x for x in lines if stays(x, gone)]
-                data = b"\n".join(lines)
-            n_lines.append(n)
-            n_dropped.append(n - len(lines))
-            digests.append(hashlib.sha256(data).hexdigest())
-            if with_text:
-                texts.append(data.decode("utf-8", "surrogatepass"))
-        columns = [batch.column(0), pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64()), pa.array(digests, pa.string())]
+        done = [_without((t or "").encode("utf-8", "surrogatepass"), drops[k], second) for k, t in enumerate(batch.column(1).to_pylist())]
+        columns = [batch.column(0), pa.array([n for _, n, _ in done], pa.int64()), pa.array([n for _, _, n in done], pa.int64()), pa.array([hashlib.sha256(t).hexdigest() for t, _, _ in done], pa.string())]
         names = ["doc_id", "n_lines", "n_dropped", "kept_sha256"]
         if with_text:
-            columns, names = [*columns, pa.array(texts, pa.string())], [*names, "kept_text"]
+            columns, names = [*columns, pa.array([t.decode("utf-8", "surrogatepass") for t, _, _ in done], pa.string())], [*names, "kept_text"]
         yield pa.RecordBatch.from_arrays(columns, names)
 
 
+def _stripped(batches: Iterator[pa.RecordBatch], at: int) -> Iterator[pa.RecordBatch]:
+    """Columns: those of the documents, the text at place `at`, then drops. A text that loses nothing stays as it is, null too."""
+    second = _second_seed()
+    for batch in batches:
+        drops = batch.column(batch.num_columns - 1)
+        texts = batch.column(at).to_pylist()
+        for k in range(len(texts)):
+            if drops[k].is_valid and len(drops[k]):
+                texts[k] = _without((texts[k] or "").encode("utf-8", "surrogatepass"), drops[k], second)[0].decode("utf-8", "surrogatepass")
+        columns = [pa.array(texts, pa.string()) if k == at else c for k, c in enumerate(batch.columns[:-1])]
+        yield pa.RecordBatch.from_arrays(columns, batch.schema.names[:-1])
+
+
 def clean(docs: DataFrame, doomed: DataFrame, *, with_text: bool, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_lines, n_dropped, kept_sha256 (and kept_text) of every document."""
     show_package_to_workers(docs.sparkSession)
@@ -230,14 +245,29 @@ def clean(docs: DataFrame, doomed: DataFrame, *, with_text: bool, id_col: str =
     return joined.mapInArrow(lambda it: _cleaned(it, with_text), schema)
 
 
-def drop_repeated_lines(docs: DataFrame, *, least_length: int = 20, least_docs: int = 3, with_text: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All documents at once: the keys that may repeat, their filters, exact counts of what passes, and the cleaned documents."""
-    show_package_to_workers(docs.sparkSession)
+def _find_doomed(docs: DataFrame, least_length: int, least_docs: int, id_col: str, text_col: str) -> DataFrame:
+    """The keys that may repeat, their filters, exact counts of what passes, and so what each document loses."""
     refs = references(docs, least_length=least_length, id_col=id_col, text_col=text_col)
     keys, keys_at = materialise(candidate_keys(refs, least_docs), "candidates")
     passed, passed_at = materialise(filtered_references(refs, keys), "passed")
     doomed, _ = materialise(doomed_keys(passed, repeated_keys(passed, least_docs)), "doomed")
     release(docs.sparkSession, keys_at, passed_at)
+    return doomed
+
+
+def strip_documents(docs: DataFrame, *, least_length: int = 20, least_docs: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The documents with all their columns, their texts without repeated lines."""
+    show_package_to_workers(docs.sparkSession)
+    lost = _find_doomed(docs, least_length, least_docs, id_col, text_col).select(F.col("doc_id").alias("__starpass_lost"), F.col("drops").alias("__starpass_drops"))
+    joined = docs.join(lost.hint("shuffle_hash"), F.col(id_col).cast("long").eqNullSafe(F.col("__starpass_lost")), "left").drop("__starpass_lost")
+    at = docs.columns.index(text_col)
+    return joined.mapInArrow(lambda it: _stripped(it, at), docs.schema)
+
+
+def drop_repeated_lines(docs: DataFrame, *, least_length: int = 20, least_docs: int = 3, with_text: bool = False, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """doc_id, n_lines, n_dropped, kept_sha256 (and kept_text) of all documents at once."""
+    show_package_to_workers(docs.sparkSession)
+    doomed = _find_doomed(docs, least_length, least_docs, id_col, text_col)
     return clean(docs, doomed, with_text=with_text, id_col=id_col, text_col=text_col)
 
 

@@ -17,7 +17,7 @@ import json
 from collections.abc import Mapping
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from starpass.session import materialise
@@ -153,20 +153,18 @@ def find_cuts(rows: DataFrame, wanted: Mapping[str, float]) -> dict[str, tuple[i
     return {p: (c, more.get(p, -1)) for p, c in cuts.items()}
 
 
-def mix(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, sources_col: str = "sources", id_col: str = "doc_id", text_col: str = "text", seed: int = 0, most_passes: int = 3) -> tuple[DataFrame, dict]:
-    """Per document: doc_id, pattern, size, taken; and a report with sizes, targets and the flow of each pattern to each source.
+def _placed(sources, id_col: str, text_col: str, seed: int) -> dict:
+    """Pattern, size and place of a document."""
+    held = F.array_sort(F.array_distinct(F.coalesce(sources, F.array(F.lit(None).cast("string")))))
+    return {
+        "pattern": F.to_json(F.struct(held.alias("p")), {"ignoreNullFields": "false"}),
+        "size": word_count(text_col),
+        "place": F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)), 64 - PLACE_BITS),
+    }
 
-    sources_col is an array of the sources that hold the document. weights gives each source's weight; without it, sources by code
-    point, null last, weigh 1, 2, 3, repeating. What the driver holds is a number for each pattern and source.
-    """
-    spark = docs.sparkSession
-    rows = docs.select(
-        F.col(id_col).cast("long").alias("doc_id"),
-        F.to_json(F.struct(F.array_sort(F.array_distinct(F.coalesce(F.col(sources_col), F.array(F.lit(None).cast("string"))))).alias("p")), {"ignoreNullFields": "false"}).alias("pattern"),
-        word_count(text_col).alias("size"),
-        F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)), 64 - PLACE_BITS).alias("place"),
-    )
-    rows, _ = materialise(rows, "sizes")
+
+def _decide(rows: DataFrame, weights: Mapping[str | None, float] | None, most_passes: int) -> tuple[DataFrame, dict]:
+    """What each pattern's documents give (a small frame), and the report."""
     sums = {r["pattern"]: r["size"] for r in rows.groupBy("pattern").agg(F.sum("size").alias("size")).collect()}
     members = {p: tuple(json.loads(p)["p"]) for p in sums}
     sizes: dict[str | None, int] = {}
@@ -176,28 +174,56 @@ def mix(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, s
     names = sorted(sizes, key=lambda s: (s is None, s or ""))
     if weights is None:
         weights = {s: 1 + k % 3 for k, s in enumerate(names)}
-    shared = sum(sums.values())
-    targets = capped_targets({s: sizes[s] for s in names}, weights, most_passes, shared)
+    targets = capped_targets({s: sizes[s] for s in names}, weights, most_passes, sum(sums.values()))
     flow = route({members[p]: n for p, n in sums.items() if n}, targets, most_passes)
     total: dict[str, float] = dict.fromkeys(sums, 0.0)
     by_members = {v: k for k, v in members.items()}
     for (p, _), x in flow.items():
         total[by_members[p]] += x
-    # Whole passes, and what is left for the partial one; a whole number but for rounding is a whole number.
-    plan = {}
+    plan = {}  # whole passes, and what is left for the partial one
     for p, x in total.items():
         passes = min(most_passes, int(x / sums[p] + 1e-9)) if sums[p] else 0
         plan[p] = passes, max(0.0, x - passes * sums[p]) if passes < most_passes else 0.0
     cuts = find_cuts(rows, {p: x for p, (_, x) in plan.items()})
-    decided = spark.createDataFrame([(p, n, *cuts[p]) for p, (n, _) in plan.items()], "pattern string, passes long, cut long, more long")
-    taken = F.when(F.col("size") > 0, F.col("size") * (F.col("passes") + ((F.col("place") < F.col("cut")) | (F.col("place") == F.col("more"))).cast("long"))).otherwise(0)
-    out = rows.join(F.broadcast(decided), "pattern").select("doc_id", "pattern", "size", taken.cast("long").alias("taken"))
-    return out, {"sizes": sizes, "targets": targets, "flow": flow, "members": members}
+    told = [(p, n, *cuts[p], sizes[members[p][0]], float(targets[members[p][0]])) for p, (n, _) in plan.items()]
+    decided = rows.sparkSession.createDataFrame(told, "pattern string, passes long, cut long, more long, source_size long, target double")
+    return decided, {"sizes": sizes, "targets": targets, "flow": flow, "members": members}
+
+
+def _times(place: str, size: str) -> Column:
+    taken = F.col("passes") + ((F.col(place) < F.col("cut")) | (F.col(place) == F.col("more"))).cast("long")
+    return F.when(F.col(size) > 0, taken).otherwise(0).cast("long")
+
+
+def mix(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, sources_col: str = "sources", id_col: str = "doc_id", text_col: str = "text", seed: int = 0, most_passes: int = 3) -> tuple[DataFrame, dict]:
+    """Per document: doc_id, pattern, size, taken; and a report with sizes, targets and the flow of each pattern to each source.
+
+    sources_col is an array of the sources that hold the document. weights gives each source's weight; without it, sources by code
+    point, null last, weigh 1, 2, 3, repeating. What the driver holds is a number for each pattern and source.
+    """
+    rows, _ = materialise(docs.select(F.col(id_col).cast("long").alias("doc_id"), *[c.alias(n) for n, c in _placed(F.col(sources_col), id_col, text_col, seed).items()]), "sizes")
+    decided, report = _decide(rows, weights, most_passes)
+    out = rows.join(F.broadcast(decided), "pattern").select("doc_id", "pattern", "size", (F.col("size") * _times("place", "size")).alias("taken"))
+    return out, report
 
 
-def mix_single(docs: DataFrame, *, source_col: str = "source", **options) -> DataFrame:
+def mix_single(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, source_col: str = "source", id_col: str = "doc_id", text_col: str = "text", seed: int = 0, most_passes: int = 3) -> DataFrame:
     """Each document has one source: doc_id, size, source_size, target, taken."""
-    out, report = mix(docs.withColumn("_sources", F.array(F.col(source_col).cast("string"))), sources_col="_sources", **options)
-    told = [(p, report["sizes"][m[0]], float(report["targets"][m[0]])) for p, m in report["members"].items()]
-    known = docs.sparkSession.createDataFrame(told, "pattern string, source_size long, target double")
-    return out.join(F.broadcast(known), "pattern").select("doc_id", "size", "source_size", "target", "taken")
+    placed = _placed(F.array(F.col(source_col).cast("string")), id_col, text_col, seed)
+    rows, _ = materialise(docs.select(F.col(id_col).cast("long").alias("doc_id"), *[c.alias(n) for n, c in placed.items()]), "sizes")
+    decided, _ = _decide(rows, weights, most_passes)
+    return rows.join(F.broadcast(decided), "pattern").select("doc_id", "size", "source_size", "target", (F.col("size") * _times("place", "size")).alias("taken"))
+
+
+def mixed_documents(docs: DataFrame, weights: Mapping[str | None, float] | None = None, *, source_col: str = "source", id_col: str = "doc_id", text_col: str = "text", seed: int = 0, most_passes: int = 3) -> DataFrame:
+    """The mixture itself: each document with all its columns, as often as it is taken. Texts are not shuffled."""
+    placed = _placed(F.array(F.col(source_col).cast("string")), id_col, text_col, seed)
+    rows, _ = materialise(docs.select(*[c.alias(n) for n, c in placed.items()]), "sizes")
+    decided, _ = _decide(rows, weights, most_passes)
+    here = docs.select("*", *[c.alias(f"__starpass_{n}") for n, c in placed.items()])
+    names = [F.col(f"here.{c}") for c in docs.columns]
+    joined = here.alias("here").join(F.broadcast(decided.select(F.struct("passes", "cut", "more").alias("__starpass_plan"), F.col("pattern").alias("__starpass_of"))), F.col("__starpass_pattern") == F.col("__starpass_of"))
+    plan = F.col("__starpass_plan")
+    times = plan["passes"] + ((F.col("__starpass_place") < plan["cut"]) | (F.col("__starpass_place") == plan["more"])).cast("long")
+    copies = F.array_repeat(F.lit(True), F.when(F.col("__starpass_size") > 0, times).otherwise(0).cast("int"))
+    return joined.select(*names, F.explode(copies).alias("__starpass_copy")).drop("__starpass_copy")

@@ -235,5 +235,5 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, radius: int = 2, bucket:
 def keep_first(docs: DataFrame, *, width: int = 5, radius: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents without those that a smaller doc_id of their component stands for. Rows with a null id stay."""
     found = near_duplicates(docs, width=width, radius=radius, id_col=id_col, text_col=text_col)
-    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col(id_col) == F.col("_gone"), "left_anti")
+    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("__starpass_gone")).distinct()
+    return docs.join(gone, F.col(id_col) == F.col("__starpass_gone"), "left_anti")
