@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from starpass.llm.tokens import text_slices
 from starpass.session import materialise, release, scratch_path, show_package_to_workers
 
 #: The ASCII white space that is trimmed.
@@ -212,7 +213,7 @@ def _second_seed() -> int:
 def _cleaned(batches: Iterator[pa.RecordBatch], with_text: bool) -> Iterator[pa.RecordBatch]:
     """Columns: doc_id, text, drops."""
     second = _second_seed()
-    for batch in batches:
+    for batch in text_slices(batches, 1):
         drops = batch.column(2)
         done = [_without((t or "").encode("utf-8", "surrogatepass"), drops[k], second) for k, t in enumerate(batch.column(1).to_pylist())]
         columns = [batch.column(0), pa.array([n for _, n, _ in done], pa.int64()), pa.array([n for _, _, n in done], pa.int64()), pa.array([hashlib.sha256(t).hexdigest() for t, _, _ in done], pa.string())]
@@ -225,7 +226,7 @@ def _cleaned(batches: Iterator[pa.RecordBatch], with_text: bool) -> Iterator[pa.
 def _stripped(batches: Iterator[pa.RecordBatch], at: int) -> Iterator[pa.RecordBatch]:
     """Columns: those of the documents, the text at place `at`, then drops. A text that loses nothing stays as it is, null too."""
     second = _second_seed()
-    for batch in batches:
+    for batch in text_slices(batches, at):
         drops = batch.column(batch.num_columns - 1)
         texts = batch.column(at).to_pylist()
         for k in range(len(texts)):

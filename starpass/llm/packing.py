@@ -19,11 +19,10 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import encoder, sub_batches
+from starpass.llm.tokens import encoder, text_slices
 from starpass.session import show_package_to_workers
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
-BATCH_CHARS = 4 << 20
 #: Bits of a sequence id that number the pieces of one task; the rest is the task's partition.
 PIECE_BITS = 33
 
@@ -37,24 +36,22 @@ def binary_lengths(n: int, longest: int) -> list[int]:
 def _pieces(batches: Iterator[pa.RecordBatch], path: str, end_id: int, longest: int, with_ids: bool) -> Iterator[pa.RecordBatch]:
     at = TaskContext.get().partitionId() << PIECE_BITS
     end = np.uint32(end_id).astype("<u4").tobytes()
-    for batch in batches:
-        docs, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-        for a, b in sub_batches(np.array([len(t or "") for t in texts], np.int64), BATCH_CHARS):
-            rows: list[tuple] = []
-            for doc, got in zip(docs[a:b], encoder(path).encode(texts[a:b]), strict=True):
-                data, start = memoryview(got + end), 0
-                n = len(data) // 4
-                for length in binary_lengths(n, longest):
-                    piece = data[4 * start : 4 * (start + length)]
-                    rows.append((doc, start, length, zlib.crc32(piece), n, at, 0, np.frombuffer(piece, "<u4").astype(np.int64) if with_ids else None))
-                    start += length
-                    at += 1
-            names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
-            columns = list(zip(*rows, strict=True))
-            arrays = [pa.array(c, pa.int64()) for c in columns[:7]]
-            if with_ids:
-                names, arrays = [*names, "ids"], [*arrays, pa.array(columns[7], pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(arrays, names)
+    for batch in text_slices(batches, 1):
+        rows: list[tuple] = []
+        for doc, got in zip(batch.column(0).to_pylist(), encoder(path).encode(batch.column(1).to_pylist()), strict=True):
+            data, start = memoryview(got + end), 0
+            n = len(data) // 4
+            for length in binary_lengths(n, longest):
+                piece = data[4 * start : 4 * (start + length)]
+                rows.append((doc, start, length, zlib.crc32(piece), n, at, 0, np.frombuffer(piece, "<u4").astype(np.int64) if with_ids else None))
+                start += length
+                at += 1
+        names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"]
+        columns = list(zip(*rows, strict=True))
+        arrays = [pa.array(c, pa.int64()) for c in columns[:7]]
+        if with_ids:
+            names, arrays = [*names, "ids"], [*arrays, pa.array(columns[7], pa.list_(pa.int64()))]
+        yield pa.RecordBatch.from_arrays(arrays, names)
 
 
 def pack_documents(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0, longest: int = 1024, with_ids: bool = False) -> DataFrame:

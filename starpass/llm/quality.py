@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import sub_batches
+from starpass.llm.tokens import sub_batches, text_slices
 from starpass.session import show_package_to_workers
 
 BITS = 16
@@ -132,7 +132,7 @@ def base_failed(n_words: int, n_repeat_words: int) -> bool:
 
 def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Sparse features of labelled texts: columns doc_id, quality, text."""
-    for batch in batches:
+    for batch in text_slices(batches, 2):
         index, share = [], []
         for t in batch.column(2).to_pylist():
             parts = [np.unique(g, return_counts=True) for g, _ in gram_blocks([(t or "").encode("utf-8", "surrogatepass")])]
@@ -197,7 +197,7 @@ def fit(docs: DataFrame, labels: DataFrame, *, rows_per_class: int = 1500, held_
 
 
 def _judged(batches: Iterator[pa.RecordBatch], model: QualityModel) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in text_slices(batches, 1):
         texts = [(t or "").encode("utf-8", "surrogatepass") for t in batch.column(1).to_pylist()]
         counts = np.array([base_counts(t) for t in texts], np.int64).reshape(-1, 5)
         parts = [model.probabilities(texts[a:b]) for a, b in sub_batches(np.array([len(t) for t in texts], np.int64), BATCH_BYTES)]
@@ -217,9 +217,10 @@ def judge(docs: DataFrame, model: QualityModel, *, id_col: str = "doc_id", text_
 
 
 def _kept_rows(batches: Iterator[pa.RecordBatch], model: QualityModel, at: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        judged = next(_judged(iter([pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows, pa.int64()), batch.column(at)], ["doc_id", "text"])]), model))
-        yield batch.filter(judged.column(7))
+    for batch in text_slices(batches, at, BATCH_BYTES):
+        texts = pa.RecordBatch.from_arrays([pa.nulls(batch.num_rows, pa.int64()), batch.column(at)], ["doc_id", "text"])
+        kept = [x for judged in _judged(iter([texts]), model) for x in judged.column(7).to_pylist()]
+        yield batch.filter(pa.array(kept, pa.bool_()))
 
 
 def keep_good(docs: DataFrame, model: QualityModel, *, text_col: str = "text") -> DataFrame:

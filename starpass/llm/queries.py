@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.llm import embedding_dedup, line_dedup, mixing, packing, quality, simhash, token_counts, token_files
+from starpass.llm import embedding_dedup, licences, line_dedup, mixing, packing, preferences, quality, simhash, token_counts, token_files
 from starpass.llm.tokens import tokenizer_path
 
 VOCABULARY = "byte_bpe_50k.json"
@@ -46,18 +46,28 @@ def op6_hyperplane_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFram
     return embedding_dedup.near_duplicates(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
 
 
+def op7_preference_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prompt and masked completions of all pairs of neighbouring conversations."""
+    return preferences.adjacent_pairs(spark.read.parquet(f"{sf_dir}/conversations.parquet"))
+
+
 def op8_power_of_two_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Binary-length pieces of all documents."""
     return packing.pack_documents(documents(spark, sf_dir), tokenizer_path(VOCABULARY))
 
 
+def op9_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Licence families of all documents' paragraphs."""
+    return licences.licence_rows(documents(spark, sf_dir))
+
+
 def op10_ngram_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Base rules and calibrated n-gram classifier, fitted on the labels, over all documents."""
     docs = documents(spark, sf_dir)
     return quality.judge(docs, quality.fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_min_cost_mixture, op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op8_power_of_two_packing, op10_ngram_quality)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_min_cost_mixture, op2_token_files, op3_simhash_near_duplicates, op4_token_counts, op5_cuckoo_line_dedup, op6_hyperplane_embedding_dedup, op7_preference_pairs, op8_power_of_two_packing, op9_licence_scan, op10_ngram_quality)}
 
 CLEAN_LINES_SQL = """
 with lines as (
@@ -76,4 +86,29 @@ ORACLES: dict[str, str] = {
 select doc_id, count(*) as n_lines, count(*) filter (where dropped) as n_dropped,
   sha256(coalesce(string_agg(line, chr(10) order by pos) filter (where not dropped), '')) as kept_sha256
 from ({CLEAN_LINES_SQL}) group by doc_id""",
+    "op7_preference_pairs": """
+with turns as (
+  select conv_id // 2 as pair_id, conv_id % 2 as side, coalesce(role, '') as role, coalesce(text, '') as text,
+    row_number() over (partition by conv_id order by turn, coalesce(role, ''), coalesce(text, '')) as k
+  from conversations where conv_id is not null),
+both_sides as (select pair_id from turns group by pair_id having count(distinct side) = 2),
+differ as (
+  select pair_id, min(k) as first_k
+  from (select coalesce(c.pair_id, r.pair_id) as pair_id, coalesce(c.k, r.k) as k
+    from (select * from turns where side = 0) c full join (select * from turns where side = 1) r on c.pair_id = r.pair_id and c.k = r.k
+    where c.k is null or r.k is null or c.role <> r.role or c.text <> r.text)
+  group by pair_id),
+lengths as (select pair_id, min(n) as least from (select pair_id, side, count(*) as n from turns group by pair_id, side) group by pair_id),
+cut as (select b.pair_id, coalesce(d.first_k - 1, l.least) as p from both_sides b join lengths l using (pair_id) left join differ d using (pair_id)),
+shown as (
+  select t.pair_id, t.side, t.k, t.role, t.text, c.p, '<' || role || '>' || chr(10) || text || chr(10) as body,
+    sum(case when t.k > c.p then length(role) + length(text) + 4 else 0 end) over (partition by t.pair_id, t.side order by t.k) as upto
+  from turns t join cut c using (pair_id))
+select pair_id, cast(any_value(p) as integer) as prompt_turns,
+  coalesce(string_agg(body, '' order by k) filter (where side = 0 and k <= p), '') as prompt,
+  coalesce(string_agg(body, '' order by k) filter (where side = 0 and k > p), '') as chosen,
+  coalesce(string_agg((upto - length(text) - 1)::varchar || '-' || upto::varchar, ' ' order by k) filter (where side = 0 and k > p and role = 'assistant'), '') as chosen_spans,
+  coalesce(string_agg(body, '' order by k) filter (where side = 1 and k > p), '') as rejected,
+  coalesce(string_agg((upto - length(text) - 1)::varchar || '-' || upto::varchar, ' ' order by k) filter (where side = 1 and k > p and role = 'assistant'), '') as rejected_spans
+from shown group by pair_id""",
 }

@@ -27,13 +27,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from starpass.llm.components import connected_components
-from starpass.llm.tokens import sub_batches
+from starpass.llm.tokens import sub_batches, text_slices
 from starpass.session import materialise, show_package_to_workers
 
 SEED = 42
 #: Different fingerprints of one bucket that are still paired up; larger buckets take the linear search.
 BUCKET = 128
-BATCH_CHARS, MOST_SHINGLES = 4 << 20, 1 << 17
+MOST_SHINGLES = 1 << 17
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 
 
@@ -75,10 +75,8 @@ def fingerprints(texts: list[str | None], width: int) -> np.ndarray:
 
 
 def _sketched(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        texts = batch.column(1).to_pylist()
-        parts = [fingerprints(texts[a:b], width) for a, b in sub_batches(np.array([len(t or "") for t in texts], np.int64), BATCH_CHARS)]
-        fp = np.concatenate(parts) if parts else np.zeros(0, np.uint64)
+    for batch in text_slices(batches, 1):
+        fp = fingerprints(batch.column(1).to_pylist(), width)
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64), pa.int64())], ["doc_id", "fp"])
 
 

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import sub_batches
+from starpass.llm.tokens import sub_batches, text_slices
 from starpass.session import show_package_to_workers
 
 #: Character classes.
@@ -376,7 +376,7 @@ def transducer(path: str) -> CountTransducer:
 
 
 def _counted(batches: Iterator[pa.RecordBatch], path: str, limit: int) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
+    for batch in text_slices(batches, 1, 4 * BATCH_CHARS):
         texts = batch.column(1).to_pylist()
         n = transducer(path).count_all(texts)
         size = np.array([len(t.encode("utf-8", "surrogatepass")) if t else 0 for t in texts], np.int64)

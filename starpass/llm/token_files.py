@@ -20,27 +20,25 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import encoder, sub_batches
+from starpass.llm.tokens import encoder, text_slices
 from starpass.session import scratch_path, show_package_to_workers
 
 # Fixed values of the coding: ids in a word, and bits of each, by selector. Selector 0 is the escape.
 COUNTS = np.array([1, 120, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1], np.int64)
 BITS = np.array([64, 0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60], np.int64)
-BLOCK = 1024
-#: Ids after which a chunk closes, and text characters tokenized at once.
-CHUNK_IDS, BATCH_CHARS = 1 << 17, 4 << 20
+BLOCK = 256
+#: Ids after which a chunk closes.
+CHUNK_IDS = 1 << 17
 
 FILE_SCHEMA = "part int, chunk int, ids_before long, n_ids long, doc_ids array<bigint>, doc_lengths array<bigint>, block_words array<int>, words binary"
 
 
 def _bit_lengths(ids: np.ndarray) -> np.ndarray:
-    out = np.zeros(len(ids), np.uint8)
-    rest = ids.copy()
-    for step in (32, 16, 8, 4, 2, 1):
-        big = rest >> np.uint64(step) != 0
-        out[big] += step
-        rest[big] >>= np.uint64(step)
-    return out + (rest != 0).astype(np.uint8)
+    high = ids >> np.uint64(32)
+    if not high.any():
+        return np.frexp(ids.astype(np.float64))[1].astype(np.uint8)
+    low = np.frexp((ids & np.uint64(0xFFFFFFFF)).astype(np.float64))[1]
+    return np.where(high != 0, 32 + np.frexp(high.astype(np.float64))[1], low).astype(np.uint8)
 
 
 def encode_blocks(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -66,30 +64,29 @@ def encode_blocks(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         choice[window <= BITS[selector]] = selector
     length = np.full(n_blocks, BLOCK, np.int64)
     length[-1] = len(ids) - (n_blocks - 1) * BLOCK
-    at, n_words = np.zeros(n_blocks, np.int64), np.zeros(n_blocks, np.int64)
-    lane, words, owner = np.arange(n_blocks), [], []
+    # Step all blocks from word to word at once, then fill the words selector by selector.
+    at, lane, base, steps = np.zeros(n_blocks, np.int64), np.arange(n_blocks), np.arange(n_blocks) * grid.shape[1], []
+    flat_choice = choice.ravel()
     while len(lane):
         pos = at[lane]
-        sel = choice[lane, pos].astype(np.int64)
-        word = sel.astype(np.uint64) << np.uint64(60)
-        for s in np.unique(sel):
-            rows = np.flatnonzero(sel == s)
-            if s == 0:
-                continue
-            for k in range(int(COUNTS[s]) if BITS[s] else 0):
-                word[rows] |= grid[lane[rows], pos[rows] + k] << np.uint64(k * BITS[s])
-        words.append(word)
-        owner.append(lane)
-        n_words[lane] += 1
-        raw = np.flatnonzero(sel == 0)
-        if len(raw):
-            words.append(grid[lane[raw], pos[raw]])
-            owner.append(lane[raw])
-            n_words[lane[raw]] += 1
-        at[lane] = pos + COUNTS[sel]
-        lane = lane[at[lane] < length[lane]]
-    order = np.argsort(np.concatenate(owner), kind="stable")
-    return np.concatenate(words)[order], n_words.astype(np.int32)
+        sel = flat_choice[lane * BLOCK + pos]
+        steps.append((lane, pos, sel))
+        at[lane] = pos = pos + COUNTS[sel]
+        lane = lane[pos < length[lane]]
+    lanes, places, selectors = (np.concatenate(x) for x in zip(*steps, strict=True))
+    order = np.argsort(lanes, kind="stable")
+    lanes, selectors = lanes[order], selectors[order].astype(np.int64)
+    places = base[lanes] + places[order]
+    word, flat = selectors.astype(np.uint64) << np.uint64(60), grid.ravel()
+    for s in np.unique(selectors).tolist():
+        rows = np.flatnonzero(selectors == s)
+        packed = word[rows]
+        for k in range(int(COUNTS[s]) if s and BITS[s] else 0):
+            packed |= flat[places[rows] + k] << np.uint64(k * BITS[s])
+        word[rows] = packed
+    raw = np.flatnonzero(selectors == 0)
+    words = np.insert(word, raw + 1, flat[places[raw]]) if len(raw) else word
+    return words, np.bincount(np.concatenate([lanes, lanes[raw]]), minlength=n_blocks).astype(np.int32)
 
 
 def decode_blocks(words: np.ndarray, block_words: np.ndarray, n_ids: int) -> np.ndarray:
@@ -141,18 +138,16 @@ def _chunks(batches: Iterator[pa.RecordBatch], path: str, end_id: int) -> Iterat
         return pa.RecordBatch.from_arrays(columns, ["part", "chunk", "ids_before", "n_ids", "doc_ids", "doc_lengths", "block_words", "words"])
 
     end = np.uint32(end_id).astype("<u4").tobytes()
-    for batch in batches:
-        ids, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-        for a, b in sub_batches(np.array([len(t or "") for t in texts], np.int64), BATCH_CHARS):
-            for doc, got in zip(ids[a:b], encoder(path).encode(texts[a:b]), strict=True):
-                doc_ids.append(doc)
-                held.append(got + end)
-                size += len(got) // 4 + 1
-                if size >= CHUNK_IDS:
-                    yield close()
-                    before += size
-                    chunk += 1
-                    doc_ids, held, size = [], [], 0
+    for batch in text_slices(batches, 1):
+        for doc, got in zip(batch.column(0).to_pylist(), encoder(path).encode(batch.column(1).to_pylist()), strict=True):
+            doc_ids.append(doc)
+            held.append(got + end)
+            size += len(got) // 4 + 1
+            if size >= CHUNK_IDS:
+                yield close()
+                before += size
+                chunk += 1
+                doc_ids, held, size = [], [], 0
     if held:
         yield close()
 

@@ -9,9 +9,12 @@ from __future__ import annotations
 
 import re
 import threading
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: The white space of the byte-level pre-tokenizer's pattern (Unicode White_Space).
 WHITE = "\t\n\x0b\x0c\r \x85\xa0  -     　"
@@ -68,7 +71,7 @@ class SegmentEncoder:
         if len(self.cache) > CACHE_SEGMENTS:
             self.cache, self.older = {}, self.cache
         look, older = self.cache.get, self.older
-        rows: list[tuple[list[str], list[bytes | None]] | None] = []
+        rows: list[tuple[list[bytes | None], list[int], list[str]] | None] = []
         unseen: set[str] = set()
         for t in texts:
             if t and any(s in t for s in self.specials):
@@ -76,9 +79,10 @@ class SegmentEncoder:
                 continue
             found = (_SEGMENT if _BEYOND_LATIN.search(t) else _LATIN_SEGMENT).findall(t) if t else []
             ids = list(map(look, found))
-            if None in ids:
-                unseen.update(s for s, x in zip(found, ids, strict=True) if x is None)
-            rows.append((found, ids))
+            gaps = [i for i, x in enumerate(ids) if x is None] if None in ids else []
+            new = [found[i] for i in gaps]
+            unseen.update(new)
+            rows.append((ids, gaps, new))
         if older and unseen:
             known = unseen.intersection(older)
             unseen.difference_update(known)
@@ -88,9 +92,11 @@ class SegmentEncoder:
         for t, row in zip(texts, rows, strict=True):
             if row is None:
                 out.append(self._raw(t))
-            else:
-                found, ids = row
-                out.append(b"".join([look(s) if x is None else x for s, x in zip(found, ids, strict=True)] if None in ids else ids))
+                continue
+            ids, gaps, new = row
+            for i, s in zip(gaps, new, strict=True):
+                ids[i] = look(s)
+            out.append(b"".join(ids))
         for s in unseen:
             if len(s) > CACHE_CHARS:
                 del self.cache[s]
@@ -118,6 +124,14 @@ def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def text_slices(batches: Iterator[pa.RecordBatch], column: int, budget: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches with about so many bytes of text: what Python makes of a batch stays small."""
+    for batch in batches:
+        sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+        for a, b in sub_batches(sizes, budget):
+            yield batch.slice(a, b - a)
+
+
 def sub_batches(lengths: np.ndarray, budget: int) -> list[tuple[int, int]]:
     """Row ranges whose lengths sum to about the budget; a longer row stands alone."""
     if not len(lengths):
