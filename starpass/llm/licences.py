@@ -5,8 +5,7 @@ seeded changes to their words, and from paragraphs of other kinds that share the
 the fit has not seen, so that the probability of the class "unknown" can be trusted. A prediction counts only if enough of a
 template's word pairs of that family are in the paragraph. Scoring uses DataFrame functions alone.
 
-A paragraph without any anchor word is not scored: anchors are chosen so that every template has fewer than the needed share of word pairs
-outside them, so such a paragraph could not be confirmed.
+A confirmation also takes one of the anchor words, which every template has; so paragraphs without any are not scored.
 
 Edge cases: a null or empty text has one empty paragraph and no licence; very long texts are split like others; repeated rows are scanned
 each; an empty table gives no rows; columns other than the id and the text are not read.
@@ -67,6 +66,8 @@ OTHERS = (
     "A new version of the program will be released next week.", "The restaurant lost its license to sell wine.", "This work is the result of ten years of study.",
     "Conditions in the mountains were worse than expected.", "The source of the river is in the north.", "Either way, the committee will publish its list of members.",
 )
+#: Beginnings of words, of which every template has one.
+ANCHORS = ("licens", "warrant", "redistribut", "permission")
 LEAST_SHARE = 0.6
 LEAST_PROBABILITY = 0.5
 
@@ -89,7 +90,6 @@ class LicenceModel:
     weights: dict[str, tuple[float, ...]]
     bias: tuple[float, ...]
     temperature: float
-    anchors: tuple[str, ...]
 
     def probabilities(self, text: str) -> np.ndarray:
         """The same in plain Python, for tests."""
@@ -100,25 +100,6 @@ class LicenceModel:
         return e / e.sum()
 
 
-def choose_anchors() -> tuple[str, ...]:
-    """Words such that each template has fewer word pairs without any of them than a confirmation takes; greedily, rare ones first."""
-    all_pairs = [pairs_of(words_of(t)) for family in TEMPLATES.values() for t in family]
-    common = {w for t in OTHERS for w in words_of(t)}
-    chosen: list[str] = []
-
-    def open_templates() -> list[list[str]]:
-        free = [[p for p in pairs if not set(p.split(" ")) & set(chosen)] for pairs in all_pairs]
-        return [f for f, pairs in zip(free, all_pairs, strict=True) if len(f) >= LEAST_SHARE * len(pairs)]
-
-    while left := open_templates():
-        votes: dict[str, int] = {}
-        for free in left:
-            for w in {w for p in free for w in p.split(" ")}:
-                votes[w] = votes.get(w, 0) + 1
-        chosen.append(max(votes, key=lambda w: (len(w) > 3 and w not in common, votes[w], len(w), w)))
-    return tuple(chosen)
-
-
 @lru_cache(maxsize=1)
 def fit(seed: int = 11, copies: int = 40, rounds: int = 150) -> LicenceModel:
     """Fit on changed copies of the templates and of other paragraphs; a quarter of the copies sets the temperature."""
@@ -160,7 +141,7 @@ def fit(seed: int = 11, copies: int = 40, rounds: int = 150) -> LicenceModel:
     loss = {t: -np.log(np.maximum(softmax(scores / t)[np.arange(int(test.sum())), y[test]], 1e-12)).mean() for t in np.geomspace(0.25, 4, 33)}
     temperature = float(min(loss, key=lambda t: loss[t]))
     weights = {g: tuple(float(round(v, 6)) for v in w[i]) for g, i in place.items()}
-    return LicenceModel(families, weights, tuple(float(round(v, 6)) for v in w[-1]), temperature, choose_anchors())
+    return LicenceModel(families, weights, tuple(float(round(v, 6)) for v in w[-1]), temperature)
 
 
 # -- scanning
@@ -174,10 +155,10 @@ def _pairs(words: Column) -> Column:
     return F.array_distinct(F.when(F.size(words) > 1, F.zip_with(F.slice(words, F.lit(1), F.size(words) - 1), F.slice(words, F.lit(2), F.size(words)), lambda a, b: F.concat_ws(" ", a, b))).otherwise(F.array().cast("array<string>")))
 
 
-def _may_match(text: Column, anchors: tuple[str, ...]) -> Column:
-    lowered = F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
-    found = F.contains(lowered, F.lit(anchors[0]))
-    for a in anchors[1:]:
+def _may_match(text: Column) -> Column:
+    lowered = F.lower(text)
+    found = F.contains(lowered, F.lit(ANCHORS[0]))
+    for a in ANCHORS[1:]:
         found = found | F.contains(lowered, F.lit(a))
     return found
 
@@ -204,7 +185,7 @@ def scan(docs: DataFrame, model: LicenceModel | None = None, *, id_col: str = "d
     model = model or fit()
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     paragraphs = F.split("text", separator, -1)
-    hopeful = F.when(_may_match(F.col("text"), model.anchors), F.filter(paragraphs, lambda p: _may_match(p, model.anchors))).otherwise(F.array().cast("array<string>"))
+    hopeful = F.when(_may_match(F.col("text")), F.filter(paragraphs, lambda p: _may_match(p))).otherwise(F.array().cast("array<string>"))
     worded = rows.select("doc_id", F.size(paragraphs).alias("n_paragraphs"), F.transform(hopeful, _words).alias("words"))
     paired = worded.select("doc_id", "n_paragraphs", F.transform("words", lambda w: F.struct(w.alias("words"), _pairs(w).alias("pairs"))).alias("grams"))
     scored = paired.select("doc_id", "n_paragraphs", F.transform("grams", lambda g: _scored(g["pairs"], g["words"], model)).alias("scored"))
