@@ -6,12 +6,21 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from starpass import catalog
+from starpass.model import StarQuery
+from starpass.operators.star_join import star_join
+from starpass.workloads.flights import FLIGHT_SQL, FLIGHTS, GROUPED, GROUPED_SQL
+
 Query = Callable[[SparkSession, str], DataFrame]
 
 
+def _flight(q: StarQuery) -> Query:
+    return lambda spark, sf_dir: star_join(catalog.star(spark, sf_dir), q)
+
+
 def queries() -> dict[str, Query]:
-    return {}
+    return {k: _flight(q) for k, q in {**FLIGHTS, **GROUPED}.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {**FLIGHT_SQL, **GROUPED_SQL}
