@@ -6,21 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass import catalog
-from starpass.model import StarQuery
-from starpass.operators.star_join import star_join
-from starpass.workloads.flights import FLIGHT_SQL, FLIGHTS, GROUPED, GROUPED_SQL
+from starpass.workloads import variants
 
 Query = Callable[[SparkSession, str], DataFrame]
-
-
-def _flight(q: StarQuery) -> Query:
-    return lambda spark, sf_dir: star_join(catalog.star(spark, sf_dir), q)
+PARTS = (variants,)
 
 
 def queries() -> dict[str, Query]:
-    return {k: _flight(q) for k, q in {**FLIGHTS, **GROUPED}.items()}
+    return {k: q for part in PARTS for k, q in part.queries().items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {**FLIGHT_SQL, **GROUPED_SQL}
+    return {k: q for part in PARTS for k, q in part.oracle_sql().items()}
