@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.workloads import variants
+from starpass.workloads import extras, variants
 
 Query = Callable[[SparkSession, str], DataFrame]
-PARTS = (variants,)
+PARTS = (variants, extras)
 
 
 def queries() -> dict[str, Query]:
