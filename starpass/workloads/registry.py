@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.workloads import extras, variants
+from starpass.workloads import extras, generic, variants
 
 Query = Callable[[SparkSession, str], DataFrame]
-PARTS = (variants, extras)
+PARTS = (variants, extras, generic)
 
 
 def queries() -> dict[str, Query]:
