@@ -6,10 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from starpass.workloads import extras, generic, variants
+from starpass.workloads import extras, generic, streams, variants
 
 Query = Callable[[SparkSession, str], DataFrame]
-PARTS = (variants, extras, generic)
+PARTS = (variants, extras, generic, streams)
 
 
 def queries() -> dict[str, Query]:
