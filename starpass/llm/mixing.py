@@ -155,7 +155,8 @@ def find_cuts(rows: DataFrame, wanted: Mapping[str, float]) -> dict[str, tuple[i
 
 def _placed(sources, id_col: str, text_col: str, seed: int) -> dict:
     """Pattern, size and place of a document."""
-    held = F.array_sort(F.array_distinct(F.coalesce(sources, F.array(F.lit(None).cast("string")))))
+    nobody = F.array(F.lit(None).cast("string"))
+    held = F.array_sort(F.array_distinct(F.when(F.size(sources) > 0, sources).otherwise(nobody)))
     return {
         "pattern": F.to_json(F.struct(held.alias("p")), {"ignoreNullFields": "false"}),
         "size": word_count(text_col),
