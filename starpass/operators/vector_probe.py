@@ -24,40 +24,59 @@ from starpass.sources.replica import ensure_local_replica, open_mapped, replica_
 SHARING = ("node", "worker", "task")
 
 
+def pack_table(built: pa.Table) -> pa.Table:
+    """A built dimension (key, auxiliary columns; sorted by key) in the layout that probes read in place.
+
+    Auxiliary columns become codes into their values. If the keys lie close together, there is a row for each key of their range and a
+    column that says which are there; else the sorted keys stand first.
+    """
+    keys = np.asarray(built.column(0).combine_chunks().cast(pa.int64()))
+    encoded = [c.combine_chunks().dictionary_encode(null_encoding="encode") for c in built.columns[1:]]
+    codes, names = [np.asarray(e.indices, np.int32) for e in encoded], built.column_names[1:]
+    if len(keys) and int(keys[-1]) - int(keys[0]) < 8 * len(keys) + 1024:
+        base, n = int(keys[0]), int(keys[-1]) - int(keys[0]) + 1
+        first = np.zeros(n, np.uint8)
+        first[keys - base] = 1
+        spread = []
+        for c in codes:
+            full = np.zeros(n, np.int32)
+            full[keys - base] = c
+            spread.append(full)
+        codes, layout = spread, {"layout": "dense", "base": str(base)}
+    else:
+        first, layout = keys, {"layout": "sorted", "base": "0"}
+    columns = [pa.array(first), *(pa.DictionaryArray.from_arrays(pa.array(c), e.dictionary) for c, e in zip(codes, encoded, strict=True))]
+    return pa.Table.from_arrays(columns, names=["first", *names]).replace_schema_metadata(layout)
+
+
 @dataclass
 class ProbeTable:
-    """Sorted keys and, in their order, auxiliary columns as codes into their values. A compact range of keys is looked up directly."""
+    """Views of a packed table: nothing is copied, so a mapped file is the only copy that a node holds."""
 
-    keys: np.ndarray
+    first: np.ndarray
     codes: list[np.ndarray]
     values: list[pa.Array]
-    dense: np.ndarray | None
+    dense: bool
     base: int
 
     @classmethod
-    def of(cls, table: pa.Table) -> ProbeTable:
-        keys = np.asarray(table.column(0).combine_chunks())
-        codes, values = [], []
-        for c in table.columns[1:]:
-            encoded = c.combine_chunks().dictionary_encode(null_encoding="encode")
-            codes.append(np.asarray(encoded.indices, np.int64))
-            values.append(encoded.dictionary)
-        dense, base = None, int(keys[0]) if len(keys) else 0
-        if len(keys) and int(keys[-1]) - base < 8 * len(keys) + 1024:
-            dense = np.full(int(keys[-1]) - base + 1, -1, np.int64)
-            dense[keys - base] = np.arange(len(keys))
-        return cls(keys, codes, values, dense, base)
+    def of(cls, packed: pa.Table) -> ProbeTable:
+        columns = [c.chunk(0) if c.num_chunks == 1 else c.combine_chunks() for c in packed.columns]
+        columns = [c.chunk(0) if isinstance(c, pa.ChunkedArray) and c.num_chunks else c for c in columns]
+        meta = packed.schema.metadata
+        return cls(np.asarray(columns[0]), [np.asarray(c.indices) for c in columns[1:]], [c.dictionary for c in columns[1:]], meta[b"layout"] == b"dense", int(meta[b"base"]))
 
     def find(self, wanted: np.ndarray) -> np.ndarray:
         """Row of each key, or -1."""
-        if not len(self.keys):
+        if not len(self.first):
             return np.full(len(wanted), -1, np.int64)
-        if self.dense is not None:
+        if self.dense:
             at = wanted - self.base
-            inside = (at >= 0) & (at < len(self.dense))
-            return np.where(inside, self.dense[np.where(inside, at, 0)], -1)
-        at = np.minimum(np.searchsorted(self.keys, wanted), len(self.keys) - 1)
-        return np.where(self.keys[at] == wanted, at, -1)
+            inside = (at >= 0) & (at < len(self.first))
+            safe = np.where(inside, at, 0)
+            return np.where(inside & (self.first[safe] != 0), safe, -1)
+        at = np.minimum(np.searchsorted(self.first, wanted), len(self.first) - 1)
+        return np.where(self.first[at] == wanted, at, -1)
 
 
 class DimCache:
@@ -121,7 +140,7 @@ def partial_sums(batch: pa.RecordBatch, tables: list[ProbeTable], spec: ProbeSpe
     own = [batch.column(batch.schema.get_field_index(c)).take(pa.array(chosen)).dictionary_encode(null_encoding="encode") for c in spec.own_groups]
     codes, values = [], []
     for dim, aux in spec.groups:
-        codes.append(np.asarray(own[aux].indices, np.int64) if dim < 0 else tables[dim].codes[aux][found[dim]])
+        codes.append((np.asarray(own[aux].indices) if dim < 0 else tables[dim].codes[aux][found[dim]]).astype(np.int64))
         values.append(own[aux].dictionary if dim < 0 else tables[dim].values[aux])
     combined = np.zeros(len(chosen), np.int64)
     for c, v in zip(codes, values, strict=True):
@@ -165,7 +184,7 @@ def master_tables(schema: StarSchema, q: StarQuery, labels: list[str], dims: lis
         keys = table.column(0)
         if len(keys) != len(keys.unique()):
             raise ValueError(f"the vector probe needs a unique key in {label}")
-        data = to_arrow_file(table.set_column(0, "key", keys.cast(pa.int64())))
+        data = to_arrow_file(pack_table(table))
         out.append((replica_key(use.name, schema.snapshot, use.predicate, use.aux, hash(data)), data))
     return out
 

@@ -218,3 +218,38 @@ def time_query(fn: Callable[[], DataFrame], runs: int = 3) -> dict[str, float]:
         fn().write.format("noop").mode("overwrite").save()
         times.append(time.perf_counter() - t)
     return {"mean": sum(times) / runs, "min": min(times), "median": sorted(times)[runs // 2]}
+
+
+def observed_metrics(df: DataFrame) -> dict[str, int]:
+    """Run a frame into a sink that keeps nothing; sums of Spark's own metrics by operator and name (bytes, rows, milliseconds).
+
+    Of interest: "BroadcastExchange.dataSize" (tables in memory), ".buildTime", ".broadcastTime", "Scan.scanTime", "Scan.filesSize", "Exchange.dataSize".
+    """
+    df.collect()
+    out: dict[str, int] = {}
+    todo = [df._jdf.queryExecution().executedPlan()]
+    while todo:
+        node = todo.pop()
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            todo.append(node.executedPlan())
+            continue
+        if kind.endswith("QueryStageExec"):
+            todo.append(node.plan())
+            continue
+        name = "Scan" if "Scan" in kind else "Exchange" if kind.startswith("ShuffleExchange") else kind.removesuffix("Exec")
+        metrics = node.metrics().iterator()
+        while metrics.hasNext():
+            pair = metrics.next()
+            key = f"{name}.{pair._1()}"
+            out[key] = out.get(key, 0) + max(0, pair._2().value())
+        children = node.children().iterator()
+        while children.hasNext():
+            todo.append(children.next())
+    return out
+
+
+def build_share(metrics: dict[str, int], seconds: float) -> float:
+    """Part of a run that goes into collecting, building and sending the dimension tables, had they been made one after another."""
+    spent = sum(metrics.get(f"BroadcastExchange.{k}", 0) for k in ("collectTime", "buildTime", "broadcastTime"))
+    return min(1.0, spent / 1000 / seconds) if seconds else 0.0

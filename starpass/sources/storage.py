@@ -42,14 +42,14 @@ def write_rows(df: DataFrame, path: str, fmt: str) -> None:
     """Rows as text (csv, json) or in another columnar format (orc)."""
     writer = df.write.format(fmt)
     if fmt == "csv":
-        writer = writer.option("header", "true").option("nullValue", "\\N").option("emptyValue", "")
+        writer = writer.option("header", "true").option("nullValue", "\\N").option("escape", "\"")
     writer.save(path)
 
 
 def read_rows(spark: SparkSession, path: str, schema: T.StructType, fmt: str) -> DataFrame:
     reader = spark.read.schema(schema).format(fmt)
     if fmt == "csv":
-        reader = reader.option("header", "true").option("nullValue", "\\N").option("emptyValue", "").option("enforceSchema", "true")
+        reader = reader.option("header", "true").option("nullValue", "\\N").option("escape", "\"").option("enforceSchema", "true")
     return reader.load(path)
 
 

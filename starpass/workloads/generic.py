@@ -142,10 +142,10 @@ def sink_single_file_sorted(spark, sf_dir):
 # -- projections and filters
 
 
-@_query("select l_orderkey, l_linenumber, (l_extendedprice::decimal(12,2) * (100 - round(l_discount * 100)::int) / 100)::double as net from lineitem where l_orderkey < 100")
+@_query("select l_orderkey, l_linenumber, (l_extendedprice::decimal(12,2) * (100 - round(l_discount * 100)::int) / 100)::double as net from lineitem")
 def project_expr(spark, sf_dir):
     net = (money("l_extendedprice") * (100 - F.round(F.col("l_discount") * 100).cast("int"))).cast("double") / 100
-    return lineitem(spark, sf_dir).where("l_orderkey < 100").select("l_orderkey", "l_linenumber", F.round(net, 4).alias("net"))
+    return lineitem(spark, sf_dir).select("l_orderkey", "l_linenumber", F.round(net, 4).alias("net"))
 
 
 def _filter(name: str, t: str, condition: str, *columns: str) -> None:
@@ -193,15 +193,15 @@ for _name, _hint in (("join_inner_broadcast", "broadcast"), ("join_sort_merge",
 
 def _outer(how: str) -> Query:
     def run(spark, sf_dir):
-        a = customer(spark, sf_dir).where("c_custkey < 100").select("c_custkey", "c_nationkey")
-        b = orders(spark, sf_dir).where("o_custkey between 50 and 150").groupBy("o_custkey").agg(F.count("*").alias("n_orders"))
+        a = customer(spark, sf_dir).where("c_mktsegment = 'BUILDING'").select("c_custkey", "c_nationkey")
+        b = orders(spark, sf_dir).where("o_orderstatus = 'P'").groupBy("o_custkey").agg(F.count("*").alias("n_orders"))
         return a.join(b, F.col("c_custkey") == F.col("o_custkey"), how)
 
     return run
 
 
 for _how in ("left", "right", "full"):
-    _found[f"join_{_how}_outer"] = (_outer(_how), f"select c_custkey, c_nationkey, o_custkey, n_orders from (select c_custkey, c_nationkey from customer where c_custkey < 100) {_how} join (select o_custkey, count(*) as n_orders from orders where o_custkey between 50 and 150 group by o_custkey) on c_custkey = o_custkey")
+    _found[f"join_{_how}_outer"] = (_outer(_how), f"select c_custkey, c_nationkey, o_custkey, n_orders from (select c_custkey, c_nationkey from customer where c_mktsegment = 'BUILDING') {_how} join (select o_custkey, count(*) as n_orders from orders where o_orderstatus = 'P' group by o_custkey) on c_custkey = o_custkey")
 for _how, _not in (("left_semi", ""), ("left_anti", "not ")):
     _found[f"join_{_how}"] = (
         lambda spark, sf_dir, how=_how: customer(spark, sf_dir).join(orders(spark, sf_dir).where("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey"),
@@ -228,9 +228,9 @@ def join_null_safe(spark, sf_dir):
     return a.join(b, F.col("a").eqNullSafe(F.col("b"))).select("n_nationkey", "r_name")
 
 
-@_query("select a.l_orderkey, a.l_linenumber, count(*) as n from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey and a.l_linenumber = b.l_linenumber where a.l_orderkey < 500 group by 1, 2")
+@_query("select a.l_orderkey, a.l_linenumber, count(*) as n from lineitem a join lineitem b on a.l_orderkey = b.l_orderkey and a.l_linenumber = b.l_linenumber group by 1, 2")
 def join_multi_key(spark, sf_dir):
-    a = lineitem(spark, sf_dir).where("l_orderkey < 500").select("l_orderkey", "l_linenumber")
+    a = lineitem(spark, sf_dir).select("l_orderkey", "l_linenumber")
     return a.join(a.select("*"), ["l_orderkey", "l_linenumber"]).groupBy("l_orderkey", "l_linenumber").agg(F.count("*").alias("n"))
 
 
@@ -363,10 +363,10 @@ def agg_collect(spark, sf_dir):
 
 
 def _orders_of(spark, sf_dir) -> DataFrame:
-    return orders(spark, sf_dir).where("o_custkey < 200").select("o_custkey", "o_orderkey", "o_orderdate", money("o_totalprice").alias("price"))
+    return orders(spark, sf_dir).select("o_custkey", "o_orderkey", "o_orderdate", money("o_totalprice").alias("price"))
 
 
-_OF = "(select o_custkey, o_orderkey, o_orderdate, o_totalprice::decimal(12,2) as price from orders where o_custkey < 200)"
+_OF = "(select o_custkey, o_orderkey, o_orderdate, o_totalprice::decimal(12,2) as price from orders)"
 def _w():
     return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
 
@@ -475,11 +475,11 @@ _select("str_split", "part", lambda: {"k": "p_partkey", "n": F.split("p_brand",
 _select("str_regexp", "part", lambda: {"k": "p_partkey", "d": F.regexp_extract("p_brand", "([0-9]+)", 1), "r": F.regexp_replace("p_brand", "[0-9]", "x"), "m": F.col("p_brand").rlike("#1[0-9]$")}, "p_partkey as k, regexp_extract(p_brand, '([0-9]+)', 1) as d, regexp_replace(p_brand, '[0-9]', 'x', 'g') as r, regexp_matches(p_brand, '#1[0-9]$') as m")
 _select("str_pad", "supplier", lambda: {"k": "s_suppkey", "p": F.lpad(F.col("s_suppkey").cast("string"), 9, "0"), "r": F.rpad("s_name", 25, ".")}, "s_suppkey as k, lpad(s_suppkey::varchar, 9, '0') as p, rpad(s_name, 25, '.') as r")
 _found["str_city"] = (lambda spark, sf_dir: _cities(spark, sf_dir).select("c_custkey", "c_city"), f"{VIEWS_SQL} select c_custkey, c_city from customer_dim")
-_select("date_parts", "orders", lambda: {"k": "o_orderkey", "y": F.year("o_orderdate"), "q": F.quarter("o_orderdate"), "m": F.month("o_orderdate"), "d": F.dayofmonth("o_orderdate"), "w": F.weekofyear("o_orderdate"), "dow": F.dayofweek("o_orderdate"), "doy": F.dayofyear("o_orderdate")}, "o_orderkey as k, year(o_orderdate)::int as y, quarter(o_orderdate)::int as q, month(o_orderdate)::int as m, day(o_orderdate)::int as d, week(o_orderdate)::int as w, dayofweek(o_orderdate)::int + 1 as dow, dayofyear(o_orderdate)::int as doy", "o_orderkey < 2000")
-_select("date_trunc", "orders", lambda: {"k": "o_orderkey", "m": date_key(F.trunc("o_orderdate", "month")), "y": date_key(F.trunc("o_orderdate", "year"))}, "o_orderkey as k, strftime(date_trunc('month', o_orderdate), '%Y%m%d')::int as m, strftime(date_trunc('year', o_orderdate), '%Y%m%d')::int as y", "o_orderkey < 2000")
-_select("date_diff", "orders", lambda: {"k": "o_orderkey", "d": F.datediff("o_orderdate", F.lit("1995-01-01"))}, "o_orderkey as k, date_diff('day', date '1995-01-01', o_orderdate::date)::int as d", "o_orderkey < 2000")
-_select("date_add", "orders", lambda: {"k": "o_orderkey", "d": date_key(F.date_add("o_orderdate", 30)), "m": date_key(F.add_months("o_orderdate", 1))}, "o_orderkey as k, strftime(o_orderdate::date + 30, '%Y%m%d')::int as d, strftime(o_orderdate + interval 1 month, '%Y%m%d')::int as m", "o_orderkey < 2000")
-_select("date_key", "lineitem", lambda: {"o": "l_orderkey", "k": date_key("l_shipdate")}, "l_orderkey as o, strftime(l_shipdate, '%Y%m%d')::int as k", "l_orderkey < 500")
+_select("date_parts", "orders", lambda: {"k": "o_orderkey", "y": F.year("o_orderdate"), "q": F.quarter("o_orderdate"), "m": F.month("o_orderdate"), "d": F.dayofmonth("o_orderdate"), "w": F.weekofyear("o_orderdate"), "dow": F.dayofweek("o_orderdate"), "doy": F.dayofyear("o_orderdate")}, "o_orderkey as k, year(o_orderdate)::int as y, quarter(o_orderdate)::int as q, month(o_orderdate)::int as m, day(o_orderdate)::int as d, week(o_orderdate)::int as w, dayofweek(o_orderdate)::int + 1 as dow, dayofyear(o_orderdate)::int as doy")
+_select("date_trunc", "orders", lambda: {"k": "o_orderkey", "m": date_key(F.trunc("o_orderdate", "month")), "y": date_key(F.trunc("o_orderdate", "year"))}, "o_orderkey as k, strftime(date_trunc('month', o_orderdate), '%Y%m%d')::int as m, strftime(date_trunc('year', o_orderdate), '%Y%m%d')::int as y")
+_select("date_diff", "orders", lambda: {"k": "o_orderkey", "d": F.datediff("o_orderdate", F.lit("1995-01-01"))}, "o_orderkey as k, date_diff('day', date '1995-01-01', o_orderdate::date)::int as d")
+_select("date_add", "orders", lambda: {"k": "o_orderkey", "d": date_key(F.date_add("o_orderdate", 30)), "m": date_key(F.add_months("o_orderdate", 1))}, "o_orderkey as k, strftime(o_orderdate::date + 30, '%Y%m%d')::int as d, strftime(o_orderdate + interval 1 month, '%Y%m%d')::int as m")
+_select("date_key", "lineitem", lambda: {"o": "l_orderkey", "k": date_key("l_shipdate")}, "l_orderkey as o, strftime(l_shipdate, '%Y%m%d')::int as k")
 _found["date_calendar"] = (lambda spark, sf_dir: catalog.star(spark, sf_dir).dims["date"].drop("d_date"), f"{VIEWS_SQL} select * exclude (d_date) from date_dim")
 _select("math_round", "part", lambda: {"k": "p_partkey", "r": F.round(money("p_retailprice"), 1).cast("double"), "f": F.floor("p_retailprice"), "c": F.ceil("p_retailprice")}, "p_partkey as k, round(p_retailprice::decimal(12,2), 1)::double as r, floor(p_retailprice)::bigint as f, ceil(p_retailprice)::bigint as c")
 _select("math_mod", "part", lambda: {"k": "p_partkey", "m": F.col("p_partkey") % 7, "p": F.pmod(-F.col("p_partkey"), F.lit(7))}, "p_partkey as k, p_partkey % 7 as m, ((-p_partkey % 7) + 7) % 7 as p")
@@ -487,15 +487,15 @@ _select("math_decimal", "part", lambda: {"k": "p_partkey", "d": (money("p_retail
 _select("math_safe_divide", "part", lambda: {"k": "p_partkey", "q": F.round(F.try_divide(F.col("p_retailprice"), F.col("p_size") - 10), 6)}, "p_partkey as k, round(p_retailprice / nullif(p_size - 10, 0), 6) as q")
 
 
-@_query("select vec_id, (unnest(embedding))::double as x, generate_subscripts(embedding, 1)::int - 1 as pos from embeddings where vec_id < 20")
+@_query("select vec_id, (unnest(embedding))::double as x, generate_subscripts(embedding, 1)::int - 1 as pos from embeddings")
 def arr_explode(spark, sf_dir):
-    return table(spark, sf_dir, "embeddings").where("vec_id < 20").select("vec_id", F.posexplode("embedding").alias("pos", "v")).select("vec_id", F.col("v").cast("double").alias("x"), "pos")
+    return table(spark, sf_dir, "embeddings").select("vec_id", F.posexplode("embedding").alias("pos", "v")).select("vec_id", F.col("v").cast("double").alias("x"), "pos")
 
 
-@_query("select o_custkey, array_to_string(list_sort(list(o_orderkey)), ' ') as keys from orders where o_custkey < 100 group by o_custkey")
+@_query("select o_custkey, array_to_string(list_sort(list(o_orderkey)), ' ') as keys from orders group by o_custkey")
 def arr_agg_sorted(spark, sf_dir):
     keys = F.array_join(F.transform(F.array_sort(F.collect_list("o_orderkey")), lambda x: x.cast("string")), " ")
-    return orders(spark, sf_dir).where("o_custkey < 100").groupBy("o_custkey").agg(keys.alias("keys"))
+    return orders(spark, sf_dir).groupBy("o_custkey").agg(keys.alias("keys"))
 
 
 @_query("select vec_id, round(list_sum(list_transform(embedding, lambda x: abs(x::double))), 4) as l1, len(list_filter(embedding, lambda x: x > 0))::int as positive from embeddings")
@@ -582,10 +582,10 @@ def udf_scalar(spark, sf_dir):
     return part(spark, sf_dir).select("p_partkey", udfs.digit_sum("p_partkey").alias("s"))
 
 
-@_query("select l_orderkey, l_linenumber, round(l_extendedprice * (1 + l_tax), 4) as gross from lineitem where l_orderkey < 200")
+@_query("select l_orderkey, l_linenumber, round(l_extendedprice * (1 + l_tax), 4) as gross from lineitem")
 @_python
 def udf_pandas(spark, sf_dir):
-    return lineitem(spark, sf_dir).where("l_orderkey < 200").select("l_orderkey", "l_linenumber", F.round(udfs.with_tax("l_extendedprice", "l_tax"), 4).alias("gross"))
+    return lineitem(spark, sf_dir).select("l_orderkey", "l_linenumber", F.round(udfs.with_tax("l_extendedprice", "l_tax"), 4).alias("gross"))
 
 
 @_query("select doc_id, length(text) as n from documents")
@@ -594,18 +594,18 @@ def udf_arrow(spark, sf_dir):
     return documents(spark, sf_dir).select("doc_id", udfs.arrow_lengths("text").alias("n"))
 
 
-@_query("select l_returnflag, round(sum(l_extendedprice * l_quantity) / sum(l_quantity), 3) as price from lineitem where l_suppkey < 10 group by 1")
+@_query("select l_returnflag, round(sum(l_extendedprice * l_quantity) / sum(l_quantity), 3) as price from lineitem group by 1")
 @_python
 def udaf_weighted_price(spark, sf_dir):
-    return lineitem(spark, sf_dir).where("l_suppkey < 10").groupBy("l_returnflag").agg(F.round(udfs.weighted_price("l_extendedprice", "l_quantity"), 3).alias("price"))
+    return lineitem(spark, sf_dir).groupBy("l_returnflag").agg(F.round(udfs.weighted_price("l_extendedprice", "l_quantity"), 3).alias("price"))
 
 
-@_query("select o_orderkey, k::int as months, round(o_totalprice * (4 - k) / 4, 4) as remaining from orders, range(1, 5) t(k) where o_orderkey < 50")
+@_query("select o_orderkey, k::int as months, round(o_totalprice * (4 - k) / 4, 4) as remaining from orders, range(1, 5) t(k)")
 @_python
 def udtf_expand(spark, sf_dir):
     name = "starpass_instalments"
     spark.udtf.register(name, udfs.Instalments)
-    orders(spark, sf_dir).where("o_orderkey < 50").createOrReplaceTempView("starpass_orders")
+    orders(spark, sf_dir).createOrReplaceTempView("starpass_orders")
     return spark.sql(f"select o_orderkey, months, round(remaining, 4) as remaining from starpass_orders, lateral {name}(o_totalprice, 4)")
 
 
