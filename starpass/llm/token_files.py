@@ -17,7 +17,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starpass.llm.tokens import encoder, text_slices
@@ -33,9 +33,15 @@ CHUNK_IDS = 1 << 17
 FILE_SCHEMA = "part int, chunk int, ids_before long, n_ids long, doc_ids array<bigint>, doc_lengths array<bigint>, block_words array<int>, words binary"
 
 
+_SMALL_BITS = np.frexp(np.arange(1 << 16, dtype=np.float64))[1].astype(np.uint8)
+
+
 def _bit_lengths(ids: np.ndarray) -> np.ndarray:
+    most = int(ids.max())
+    if most < len(_SMALL_BITS):
+        return _SMALL_BITS[ids.astype(np.uint16)]
     high = ids >> np.uint64(32)
-    if not high.any():
+    if not most >> 32:
         return np.frexp(ids.astype(np.float64))[1].astype(np.uint8)
     low = np.frexp((ids & np.uint64(0xFFFFFFFF)).astype(np.float64))[1]
     return np.where(high != 0, 32 + np.frexp(high.astype(np.float64))[1], low).astype(np.uint8)
@@ -54,22 +60,27 @@ def encode_blocks(ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     grid[:, :BLOCK] = lanes
     bits = np.zeros(grid.shape, np.uint8)
     bits[:, :BLOCK] = _bit_lengths(lanes.ravel()).reshape(n_blocks, BLOCK)
-    # The best selector at each position: the one with most ids of which all fit; wider windows are tried last and win.
-    choice = np.where(bits[:, :BLOCK] > 60, 0, 15).astype(np.uint8)
-    window, width = bits[:, :BLOCK].copy(), 1
+    # The best selector at each position: the one with most ids of which all fit; wider windows are tried last and win. All blocks
+    # lie in one line, each with room for the widest window, so that these are passes over plain bytes.
+    line = bits.ravel()
+    choice = np.full(len(line), 15, np.uint8)
+    choice[line > 60] = 0
+    window, width = line.copy(), 1
     for selector in range(14, 0, -1):
         while width < COUNTS[selector]:
-            np.maximum(window, bits[:, width : width + BLOCK], out=window)
+            np.maximum(window[:-width], line[width:], out=window[:-width])
             width += 1
-        choice[window <= BITS[selector]] = selector
+        fits = window <= BITS[selector]
+        if not fits.reshape(bits.shape)[:, :BLOCK].any():  # then no wider window of fewer bits fits anywhere
+            break
+        np.copyto(choice, np.uint8(selector), where=fits)
     length = np.full(n_blocks, BLOCK, np.int64)
     length[-1] = len(ids) - (n_blocks - 1) * BLOCK
     # Step all blocks from word to word at once, then fill the words selector by selector.
     at, lane, base, steps = np.zeros(n_blocks, np.int64), np.arange(n_blocks), np.arange(n_blocks) * grid.shape[1], []
-    flat_choice = choice.ravel()
     while len(lane):
         pos = at[lane]
-        sel = flat_choice[lane * BLOCK + pos]
+        sel = choice[base[lane] + pos]
         steps.append((lane, pos, sel))
         at[lane] = pos = pos + COUNTS[sel]
         lane = lane[pos < length[lane]]
@@ -103,22 +114,39 @@ def decode_blocks(words: np.ndarray, block_words: np.ndarray, n_ids: int) -> np.
     starts = ends - block_words
     total = np.concatenate([[0], np.cumsum(counts)])
     block = np.repeat(np.arange(len(block_words)), block_words)
-    place = total[:-1] - total[starts][block] + block * BLOCK
-    out = np.zeros(len(block_words) * BLOCK + int(COUNTS.max()), np.uint64)
-    # A block's last word may state more ids than are left; the next block's words then overwrite nothing but zeros.
-    limit = (block + 1) * BLOCK
+    # Each block has room after it for what its last word may state beyond the ids that are left.
+    room = BLOCK + int(COUNTS.max())
+    place = total[:-1] - total[starts][block] + block * room
+    out = np.zeros(len(block_words) * room, np.uint64)
     for s in np.unique(selector[~raw]):
         rows = np.flatnonzero((selector == s) & ~raw)
         if s == 0:
             out[place[rows]] = words[rows + 1]
         elif BITS[s]:
-            n, b = int(COUNTS[s]), int(BITS[s])
-            mask = np.uint64((1 << b) - 1)
-            for k in range(n):
-                to = place[rows] + k
-                ok = to < limit[rows]
-                out[to[ok]] = (words[rows[ok]] >> np.uint64(k * b)) & mask
-    return out[:n_ids]
+            b, to, rest = np.uint64(BITS[s]), place[rows], words[rows]
+            mask = np.uint64((1 << int(BITS[s])) - 1)
+            for k in range(int(COUNTS[s])):
+                out[to + k] = rest & mask
+                rest = rest >> b
+    return out.reshape(-1, room)[:, :BLOCK].ravel()[:n_ids]
+
+
+def range_bounds(rows: DataFrame, n: int) -> list[int]:
+    """Ids that cut the rows into about n equal parts, from a sketch of the id column alone."""
+    cuts = rows.where("doc_id is not null").approxQuantile("doc_id", [k / n for k in range(1, n)], 0.2 / n) if n > 1 else []
+    return sorted({int(c) for c in cuts})
+
+
+def range_number(bounds: list[int]) -> Column:
+    """Which range an id lies in: the bounds up to it, found among every so many of them and then within one step. Null: the first."""
+    if not bounds:
+        return F.lit(0)
+    step = max(1, int(len(bounds) ** 0.5))
+    coarse = F.array(*[F.lit(b).cast("long") for b in bounds[step - 1 :: step]])
+    fine = F.array(*[F.array(*[F.lit(b).cast("long") for b in bounds[i : i + step]]) for i in range(0, len(bounds) + 1, step) if bounds[i : i + step]])
+    whole = F.size(F.filter(coarse, lambda b: b <= F.col("doc_id")))
+    rest = F.size(F.filter(F.get(fine, whole), lambda b: b <= F.col("doc_id")))
+    return F.when(F.col("doc_id").isNull(), 0).otherwise(whole * step + F.greatest(rest, F.lit(0))).cast("int")
 
 
 def _chunks(batches: Iterator[pa.RecordBatch], path: str, end_id: int) -> Iterator[pa.RecordBatch]:
@@ -158,8 +186,10 @@ def write_token_files(docs: DataFrame, out: str, path: str, *, id_col: str = "do
     show_package_to_workers(spark)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), rows.rdd.getNumPartitions())
-    # A range exchange of the texts, so that each task tokenizes its range once and writes it in order.
-    ranged = rows.repartitionByRange(n, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
+    # The texts are dealt out by range, so that each task tokenizes its range once and writes it in order. The bounds come from
+    # the ids alone: a range exchange would read all texts a second time to draw its sample.
+    bounds = range_bounds(rows, n)
+    ranged = rows.repartitionById(len(bounds) + 1, range_number(bounds)).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "text")
     ranged.mapInArrow(lambda it: _chunks(it, path, end_id), FILE_SCHEMA).write.parquet(out)
 
 

@@ -26,7 +26,7 @@ _LATIN_SEGMENT = re.compile(f"[{WHITE}]*[{LATIN}]+|[{WHITE}]*[^{WHITE}{LATIN}]+(
 _BEYOND_LATIN = re.compile("[^\x00-\xff]")
 _WHITE_SET = frozenset(WHITE)
 #: Segments in each of the two generations of the cache, and the longest one that is kept; beyond these the library is called again.
-CACHE_SEGMENTS, CACHE_CHARS = 400_000, 64
+CACHE_SEGMENTS, CACHE_CHARS = 600_000, 64
 
 
 class SegmentEncoder:
@@ -70,33 +70,24 @@ class SegmentEncoder:
         """Ids of each text as little-endian unsigned 32-bit integers; a null text counts as empty."""
         if len(self.cache) > CACHE_SEGMENTS:
             self.cache, self.older = {}, self.cache
-        look, older = self.cache.get, self.older
-        rows: list[tuple[list[bytes | None], list[int], list[str]] | None] = []
+        rows: list[list[str] | None] = []
         unseen: set[str] = set()
         for t in texts:
             if t and any(s in t for s in self.specials):
                 rows.append(None)  # special strings are cut out by the library before anything else
                 continue
-            found = (_SEGMENT if _BEYOND_LATIN.search(t) else _LATIN_SEGMENT).findall(t) if t else []
-            ids = list(map(look, found))
-            gaps = [i for i, x in enumerate(ids) if x is None] if None in ids else []
-            new = [found[i] for i in gaps]
-            unseen.update(new)
-            rows.append((ids, gaps, new))
-        if older and unseen:
+            found = (_LATIN_SEGMENT if t.isascii() or not _BEYOND_LATIN.search(t) else _SEGMENT).findall(t) if t else []
+            unseen.update(found)
+            rows.append(found)
+        cache, older = self.cache, self.older
+        unseen.difference_update(cache)
+        if older:
             known = unseen.intersection(older)
             unseen.difference_update(known)
-            self.cache.update((s, older[s]) for s in known)
+            cache.update((s, older[s]) for s in known)
         self._learn(list(unseen))
-        out = []
-        for t, row in zip(texts, rows, strict=True):
-            if row is None:
-                out.append(self._raw(t))
-                continue
-            ids, gaps, new = row
-            for i, s in zip(gaps, new, strict=True):
-                ids[i] = look(s)
-            out.append(b"".join(ids))
+        look = cache.__getitem__
+        out = [self._raw(t) if found is None else b"".join(map(look, found)) for t, found in zip(texts, rows, strict=True)]
         for s in unseen:
             if len(s) > CACHE_CHARS:
                 del self.cache[s]
