@@ -7,6 +7,7 @@ segment goes through the library once and its ids are kept in a bounded cache.
 
 from __future__ import annotations
 
+import ctypes
 import re
 import threading
 from collections.abc import Iterator
@@ -25,18 +26,19 @@ LATIN = "0-9A-Za-z\xaa\xb5\xba\xb2\xb3\xb9\xbc-\xbe\xc0-\xd6\xd8-\xf6\xf8-\xff"
 _LATIN_SEGMENT = re.compile(f"[{WHITE}]*[{LATIN}]+|[{WHITE}]*[^{WHITE}{LATIN}]+(?:(?<=')[{LATIN}]+)?|[{WHITE}]+")
 _BEYOND_LATIN = re.compile("[^\x00-\xff]")
 _WHITE_SET = frozenset(WHITE)
-#: Segments in each of the two generations of the cache, and the longest one that is kept; beyond these the library is called again.
+#: Segments (about 150 bytes each) in each of the two generations of the cache, and the longest one that is kept; beyond these the library is called again.
 CACHE_SEGMENTS, CACHE_CHARS = 600_000, 64
 
 
 class SegmentEncoder:
     """Ids of whole texts under one byte-level tokenizer file of the tokenizers library."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, cache_segments: int = CACHE_SEGMENTS):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.cache_segments = cache_segments
         self.cache: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
         vocab = self.tokenizer.get_vocab()
@@ -68,7 +70,7 @@ class SegmentEncoder:
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Ids of each text as little-endian unsigned 32-bit integers; a null text counts as empty."""
-        if len(self.cache) > CACHE_SEGMENTS:
+        if len(self.cache) > self.cache_segments:
             self.cache, self.older = {}, self.cache
         rows: list[list[str] | None] = []
         unseen: set[str] = set()
@@ -98,14 +100,14 @@ _lock = threading.Lock()
 
 
 @lru_cache(maxsize=4)
-def _open(path: str) -> SegmentEncoder:
-    return SegmentEncoder(path)
+def _open(path: str, cache_segments: int) -> SegmentEncoder:
+    return SegmentEncoder(path, cache_segments)
 
 
-def encoder(path: str) -> SegmentEncoder:
+def encoder(path: str, cache_segments: int = CACHE_SEGMENTS) -> SegmentEncoder:
     """One encoder for each file and Python worker."""
     with _lock:
-        return _open(path)
+        return _open(path, cache_segments)
 
 
 def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
@@ -121,6 +123,15 @@ def text_slices(batches: Iterator[pa.RecordBatch], column: int, budget: int = 4
         sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
         for a, b in sub_batches(sizes, budget):
             yield batch.slice(a, b - a)
+    give_back()
+
+
+def give_back() -> None:
+    """Return what a task has freed to the system: a worker that runs task after task would else keep its highest use."""
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(None)
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
 
 
 def sub_batches(lengths: np.ndarray, budget: int) -> list[tuple[int, int]]:
