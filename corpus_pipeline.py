@@ -36,7 +36,8 @@ def source_mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of power-of-two lengths, with their ids."""
-    return packing.pack_documents(docs, tokenizer_path(), with_ids=True)
+    # A smaller cache than alone: by now the executors' heaps are at their full size.
+    return packing.pack_documents(docs, tokenizer_path(), with_ids=True, cache_segments=200_000)
 
 
 STAGES = [("quality", quality_rules), ("lines", repeated_lines), ("near copies", near_copies), ("mixture", source_mixture), ("packing", packed)]

@@ -19,7 +19,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import encoder, text_slices
+from starpass.llm.tokens import CACHE_SEGMENTS, encoder, text_slices
 from starpass.session import show_package_to_workers
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -33,12 +33,12 @@ def binary_lengths(n: int, longest: int) -> list[int]:
     return [longest] * (n // longest) + [1 << k for k in range(rest.bit_length() - 1, -1, -1) if rest >> k & 1]
 
 
-def _pieces(batches: Iterator[pa.RecordBatch], path: str, end_id: int, longest: int, with_ids: bool) -> Iterator[pa.RecordBatch]:
+def _pieces(batches: Iterator[pa.RecordBatch], path: str, end_id: int, longest: int, with_ids: bool, cache_segments: int) -> Iterator[pa.RecordBatch]:
     at = TaskContext.get().partitionId() << PIECE_BITS
     end = np.uint32(end_id).astype("<u4").tobytes()
     for batch in text_slices(batches, 1):
         rows: list[tuple] = []
-        for doc, got in zip(batch.column(0).to_pylist(), encoder(path).encode(batch.column(1).to_pylist()), strict=True):
+        for doc, got in zip(batch.column(0).to_pylist(), encoder(path, cache_segments).encode(batch.column(1).to_pylist()), strict=True):
             data, start = memoryview(got + end), 0
             n = len(data) // 4
             for length in binary_lengths(n, longest):
@@ -54,7 +54,7 @@ def _pieces(batches: Iterator[pa.RecordBatch], path: str, end_id: int, longest:
         yield pa.RecordBatch.from_arrays(arrays, names)
 
 
-def pack_documents(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0, longest: int = 1024, with_ids: bool = False) -> DataFrame:
+def pack_documents(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0, longest: int = 1024, with_ids: bool = False, cache_segments: int = CACHE_SEGMENTS) -> DataFrame:
     """One row for each piece; its bucket is its length. Nothing is shuffled.
 
     Sequence ids number the pieces of each input partition, so docs should be a frame that reads files (as tables and
@@ -64,7 +64,7 @@ def pack_documents(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_c
         raise ValueError("the longest piece must be a power of two")
     show_package_to_workers(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInArrow(lambda it: _pieces(it, path, end_id, longest, with_ids), SCHEMA + ", ids array<bigint>" * with_ids)
+    return rows.mapInArrow(lambda it: _pieces(it, path, end_id, longest, with_ids, cache_segments), SCHEMA + ", ids array<bigint>" * with_ids)
 
 
 def bucket_report(pieces: DataFrame) -> DataFrame:
