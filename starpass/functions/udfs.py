@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
-@F.udf(T.IntegerType())
+@F.udf(returnType=T.IntegerType(), useArrow=False)
 def digit_sum(x: int) -> int | None:
     """Sum of decimal digits, row by row."""
     return None if x is None else sum(map(int, str(abs(x))))
