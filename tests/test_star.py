@@ -36,9 +36,6 @@ def rows(df):
     return sorted(tuple(r) for r in df.collect())
 
 
-SUMS = {"single", "semi_off", "late_flags", "staged", "first_rest", "merge", "tagged", "repartition", "master", "vector_node", "vector_worker", "vector_task", "vector_late", "block_1", "block_7", "combiner_off", "given"}
-
-
 def strategies(schema, q):
     return {
         "single": lambda: star_join(schema, q), "given": lambda: star_join(schema, q, order="given"), "semi_off": lambda: star_join(schema, q, semi=False), "late_flags": lambda: star_join(schema, q, early_out=False),
