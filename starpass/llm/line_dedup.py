@@ -251,8 +251,10 @@ def _find_doomed(docs: DataFrame, least_length: int, least_docs: int, id_col: st
     refs = references(docs, least_length=least_length, id_col=id_col, text_col=text_col)
     keys, keys_at = materialise(candidate_keys(refs, least_docs), "candidates")
     passed, passed_at = materialise(filtered_references(refs, keys), "passed")
-    doomed, _ = materialise(doomed_keys(passed, repeated_keys(passed, least_docs)), "doomed")
-    release(docs.sparkSession, keys_at, passed_at)
+    # Written first: a join of two exchanges can be dealt anew by Spark where one line holds many rows, a join with an aggregate cannot.
+    repeated, repeated_at = materialise(repeated_keys(passed, least_docs), "repeated")
+    doomed, _ = materialise(doomed_keys(passed, repeated), "doomed")
+    release(docs.sparkSession, keys_at, passed_at, repeated_at)
     return doomed
 
 
