@@ -142,12 +142,12 @@ def _features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "quality", "grams", "shares"])
 
 
-def fit(docs: DataFrame, labels: DataFrame, *, rows_per_class: int = 1500, held_out: float = 0.25, rounds: int = 80, penalty: float = 1e-7, threshold: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> QualityModel:
+def fit(docs: DataFrame, labels: DataFrame, *, rows_per_class: int = 1000, held_out: float = 0.25, rounds: int = 80, penalty: float = 1e-7, threshold: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> QualityModel:
     """Fit on at most rows_per_class labelled documents of each kind (the first by a hash of the id); a share of them calibrates."""
     show_package_to_workers(docs.sparkSession)
     known = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("quality")).where("doc_id is not null and quality in (0, 1)")
     totals = {r["quality"]: r["n"] for r in known.groupBy("quality").agg(F.count("*").alias("n")).collect()}
-    size = (4 << BITS) if BLOCKS == 4 else 0
+    size = BLOCKS << BITS
     blank = QualityModel(np.zeros(size, np.float32), 0.0, 1.0, 30.0, threshold, trained=False)
     if len(totals) < 2:
         return blank
@@ -156,14 +156,14 @@ def fit(docs: DataFrame, labels: DataFrame, *, rows_per_class: int = 1500, held_
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     # Both samples are bounded, so the join sends them to every executor.
     found = texts.join(F.broadcast(picked), "doc_id").select("doc_id", "quality", "text").mapInArrow(_features, "doc_id long, quality int, grams array<int>, shares array<float>").toArrow()
-    found = found.sort_by([("doc_id", "ascending"), ("quality", "ascending")])
+    found = found.sort_by([("doc_id", "ascending"), ("quality", "ascending")])  # the same fit whatever order tasks end in
     y = np.asarray(found["quality"], np.float64)
     if len(set(y.tolist())) < 2:
         return blank
     grams = found["grams"].combine_chunks()
-    index, share = np.asarray(grams.flatten(), np.int64), np.asarray(found["shares"].combine_chunks().flatten(), np.float64)
-    lengths = np.diff(np.asarray(grams.offsets, np.int64))
-    row = np.repeat(np.arange(len(y)), lengths)
+    index, share = np.array(grams.flatten(), np.int32), np.array(found["shares"].combine_chunks().flatten(), np.float32)
+    row = np.repeat(np.arange(len(y), dtype=np.int32), np.diff(np.asarray(grams.offsets, np.int64)))
+    del found, grams
     test = np.random.default_rng(7).random(len(y)) < held_out
     if len(set(y[test].tolist())) < 2 or len(set(y[~test].tolist())) < 2:
         test[:] = False
