@@ -195,6 +195,7 @@ def near_pairs(fps: DataFrame, radius: int, bucket: int = BUCKET) -> DataFrame:
     sizes = keys.groupBy("part", "block").agg(F.count("*").alias("n"))
     if all(t == 0 for _, t in plan):
         sizes = sizes.where("n > 1")
+    sizes, _ = materialise(sizes, "bucket-sizes")  # so that the join is of two exchanges, which Spark can deal anew for a crowded bucket
     listed, _ = materialise(keys.join(sizes, ["part", "block"]), "buckets")
     probed = listed.where(F.col("n") <= bucket)
     flips = F.array(*[F.array(*map(F.lit, _flips(g, t))) for g, t in plan])
@@ -224,8 +225,8 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, radius: int = 2, bucket:
     sketches, _ = materialise(sketch(docs, width=width, id_col=id_col, text_col=text_col), "sketches")
     fps, _ = materialise(sketches.groupBy("fp").agg(F.min("doc_id").alias("least")), "fingerprints")
     linked = connected_components(near_pairs(fps, radius, bucket))
-    of = fps.join(linked, F.col("fp") == F.col("id"), "left").select("fp", "least", F.coalesce("component", "fp").alias("component"))
-    lowest = of.groupBy("component").agg(F.min("least").alias("component_id"))
+    of, _ = materialise(fps.join(linked, F.col("fp") == F.col("id"), "left").select("fp", "least", F.coalesce("component", "fp").alias("component")), "members")
+    lowest, _ = materialise(of.groupBy("component").agg(F.min("least").alias("component_id")), "lowest")
     named, _ = materialise(of.join(lowest, "component").select("fp", "component_id"), "named")
     return sketches.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
