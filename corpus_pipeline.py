@@ -8,7 +8,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starpass.llm import line_dedup, mixing, packing, quality, simhash
+from starpass.llm import line_dedup, mixing, packing, quality
+from starpass.llm import near_copies as near_copies_of
 from starpass.llm.tokens import tokenizer_path
 from starpass.session import materialise
 
@@ -25,8 +26,8 @@ def repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, the smallest id, of each group of near copies."""
-    return simhash.keep_first(docs, width=3, radius=2)
+    """One document, the smallest id, of each group of near copies: five-word shingles, Jaccard similarity of 0.8 or more."""
+    return near_copies_of.keep_first(docs, width=5)
 
 
 def source_mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -44,6 +44,11 @@ def _bit_sums(hashes: np.ndarray) -> np.ndarray:
     return total
 
 
+def ascii_words(text: str | None) -> list[bytes]:
+    """Words between ASCII white space, with ASCII capitals lowered."""
+    return text.encode("utf-8", "surrogatepass").translate(_LOWER).split() if text else []
+
+
 def fingerprints(texts: list[str | None], width: int) -> np.ndarray:
     """Unsigned 64-bit fingerprints of whole texts."""
     import xxhash
@@ -52,7 +57,7 @@ def fingerprints(texts: list[str | None], width: int) -> np.ndarray:
     hashes: list[int] = []
     counts = []
     for t in texts:
-        words = t.encode("utf-8", "surrogatepass").translate(_LOWER).split() if t else []
+        words = ascii_words(t)
         before = len(hashes)
         if len(words) < width:
             if words:
