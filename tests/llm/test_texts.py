@@ -311,3 +311,13 @@ def test_licence_scan(spark):
         line = next(x for x in texts[i].split("\n") if any(a in x.lower() for a in licences.ANCHORS))
         assert abs(got[i]["probability"] - model.probabilities(line).max()) < 1e-5
     assert licences.licence_rows(docs.where("false"), model).count() == 0
+
+
+def test_every_paragraph_at_the_share_is_scored(spark):
+    """Even if it has the fewest words with anchors: the longest part of each template without any, and a header line as it is wrapped."""
+    for texts in licences.TEMPLATES.values():
+        for t in texts:
+            pairs = licences.pairs_of(licences.words_of(t))
+            assert sum(not set(p.split(" ")) & set(licences.ANCHORS) for p in pairs) < licences.LEAST_SHARE * len(pairs)
+    docs = spark.createDataFrame([(1, "This Source Code Form is subject to the terms of the Mozilla Public")], "doc_id bigint, text string")
+    assert [(r["n_scored"], r["families"]) for r in licences.licence_rows(docs).collect()] == [(1, "MPL-2.0")]
