@@ -8,6 +8,9 @@ template's word pairs of that family are in the paragraph. Scoring uses DataFram
 A paragraph without any anchor word is not scored: anchors are chosen so that every template has fewer than the needed share of word pairs
 outside them, so such a paragraph could not be confirmed.
 
+Each line is a paragraph; the lines of a block between blank ones are also scored together, if none of them is confirmed alone, so that
+hard-wrapped notices are found.
+
 Edge cases: a null or empty text has one empty paragraph and no licence; very long texts are split like others; repeated rows are scanned
 each; an empty table gives no rows; columns other than the id and the text are not read.
 """
@@ -67,6 +70,8 @@ OTHERS = (
     "A new version of the program will be released next week.", "The restaurant lost its license to sell wine.", "This work is the result of ten years of study.",
     "Conditions in the mountains were worse than expected.", "The source of the river is in the north.", "Either way, the committee will publish its list of members.",
 )
+#: Lines without words, such as empty ones or those of a comment's frame, part blocks of wrapped lines.
+BLANK_LINES = "\n(?:[^A-Za-z0-9\n]*\n)+"
 LEAST_SHARE = 0.6
 LEAST_PROBABILITY = 0.5
 
@@ -202,20 +207,31 @@ def _scored(pair_grams: Column, words: Column, model: LicenceModel) -> Column:
 
 
 def scan(docs: DataFrame, model: LicenceModel | None = None, *, id_col: str = "doc_id", text_col: str = "text", separator: str = "\n") -> DataFrame:
-    """Per document: n_paragraphs, and `found`: (family, probability, share, confirmed) of each paragraph with an anchor. No shuffle."""
+    """Per document: n_paragraphs, and `found`: (family, probability, share, confirmed) of each line and block with an anchor. No shuffle."""
     model = model or fit()
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    paragraphs = F.split("text", separator, -1)
-    hopeful = F.when(_may_match(F.col("text")), F.filter(paragraphs, lambda p: _may_match(p))).otherwise(F.array().cast("array<string>"))
-    worded = rows.select("doc_id", F.size(paragraphs).alias("n_paragraphs"), F.transform(hopeful, _words).alias("words"))
-    paired = worded.select("doc_id", "n_paragraphs", F.transform("words", lambda w: F.struct(w.alias("words"), _pairs(w).alias("pairs"))).alias("grams"))
-    scored = paired.select("doc_id", "n_paragraphs", F.transform("grams", lambda g: _scored(g["pairs"], g["words"], model)).alias("scored"))
-
     def judged(s: Column) -> Column:
         sure = (s["family"] != UNKNOWN) & (s["probability"] >= LEAST_PROBABILITY) & (s["share"] >= LEAST_SHARE)
         return F.struct(s["family"].alias("family"), s["probability"].alias("probability"), s["share"].alias("share"), sure.alias("confirmed"))
 
-    return scored.select("doc_id", "n_paragraphs", F.transform("scored", judged).alias("found"))
+    def grams_in(w: Column) -> Column:
+        return F.struct(w.alias("words"), _pairs(w).alias("pairs"))
+
+    def found_in(grams: Column) -> Column:
+        return F.transform(F.transform(grams, lambda g: _scored(g["pairs"], g["words"], model)), judged)
+
+    none = F.array().cast("array<string>")
+    blocks = F.split("text", BLANK_LINES, -1) if separator == "\n" else F.array("text")
+    hopeful = F.when(_may_match(F.col("text")), F.filter(blocks, _may_match)).otherwise(none)
+    lines = rows.select("doc_id", F.size(F.split("text", separator, -1)).alias("n_paragraphs"), F.transform(
+        hopeful, lambda b: F.struct(F.filter(F.split(b, separator, -1), _may_match).alias("lines"), (F.when(F.contains(b, F.lit("\n")), F.array(b)).otherwise(none) if separator == "\n" else none).alias("whole"))
+    ).alias("blocks"))
+    worded = lines.select("doc_id", "n_paragraphs", F.transform("blocks", lambda b: F.struct(F.transform(b["lines"], _words).alias("lines"), F.transform(b["whole"], _words).alias("whole"))).alias("blocks"))
+    paired = worded.select("doc_id", "n_paragraphs", F.transform("blocks", lambda b: F.struct(F.transform(b["lines"], grams_in).alias("lines"), F.transform(b["whole"], grams_in).alias("whole"))).alias("blocks"))
+    scored = paired.select("doc_id", "n_paragraphs", F.transform("blocks", lambda b: F.struct(found_in(b["lines"]).alias("lines"), b["whole"].alias("whole"))).alias("blocks"))
+    # A block counts as a whole only where none of its lines is confirmed alone.
+    found = F.transform("blocks", lambda b: F.when(F.exists(b["lines"], lambda x: x["confirmed"]), b["lines"]).otherwise(F.concat(b["lines"], found_in(b["whole"]))))
+    return scored.select("doc_id", "n_paragraphs", F.flatten(found).alias("found"))
 
 
 def licence_rows(docs: DataFrame, model: LicenceModel | None = None, **options) -> DataFrame:

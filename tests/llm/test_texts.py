@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import textwrap
 import zlib
 from collections import Counter
 
@@ -321,3 +322,17 @@ def test_every_paragraph_at_the_share_is_scored(spark):
             assert sum(not set(p.split(" ")) & set(licences.ANCHORS) for p in pairs) < licences.LEAST_SHARE * len(pairs)
     docs = spark.createDataFrame([(1, "This Source Code Form is subject to the terms of the Mozilla Public")], "doc_id bigint, text string")
     assert [(r["n_scored"], r["families"]) for r in licences.licence_rows(docs).collect()] == [(1, "MPL-2.0")]
+
+
+def test_wrapped_notices(spark):
+    """Each template in lines of 80 and of 50 columns, plain and as a comment, between other paragraphs."""
+    wanted, rows = [], []
+    for family in ("MIT", "BSD-3-Clause", "MPL-2.0"):
+        for t in licences.TEMPLATES[family]:
+            for width, mark in ((80, ""), (50, " * ")):
+                lines = textwrap.wrap(t, width)
+                if len(lines) > 1:
+                    rows.append((len(rows), f"Some words about the weather.\nAnd of the river.\n{mark}\n" + "\n".join(mark + x for x in lines) + "\n\nint main() {\n}"))
+                    wanted.append(family)
+    got = {r["doc_id"]: r["families"] for r in licences.licence_rows(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert [got[i] for i in range(len(rows))] == wanted and set(wanted) == {"MIT", "BSD-3-Clause", "MPL-2.0"}
