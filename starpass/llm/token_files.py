@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import encoder, text_slices
+from starpass.llm.tokens import encoder, text_slices, with_end
 from starpass.session import scratch_path, show_package_to_workers
 
 # Fixed values of the coding: ids in a word, and bits of each, by selector. Selector 0 is the escape.
@@ -151,35 +151,44 @@ def range_number(bounds: list[int]) -> Column:
 
 def _chunks(batches: Iterator[pa.RecordBatch], path: str, end_id: int) -> Iterator[pa.RecordBatch]:
     part, chunk, before = TaskContext.get().partitionId(), 0, 0
-    doc_ids: list = []
-    held: list[bytes] = []
+    doc_ids: list[pa.Array] = []
+    held: list[np.ndarray] = []
+    lengths: list[np.ndarray] = []
     size = 0
 
     def close() -> pa.RecordBatch:
-        ids = np.frombuffer(b"".join(held), "<u4")
+        ids, docs = np.concatenate(held), pa.concat_arrays(doc_ids)
         words, per_block = encode_blocks(ids)
         columns = [
             pa.array([part], pa.int32()), pa.array([chunk], pa.int32()), pa.array([before], pa.int64()), pa.array([len(ids)], pa.int64()),
-            pa.array([doc_ids], pa.list_(pa.int64())), pa.array([[len(x) // 4 for x in held]], pa.list_(pa.int64())),
-            pa.array([per_block], pa.list_(pa.int32())), pa.array([words.astype("<u8").tobytes()], pa.binary()),
+            _one_list(docs), _one_list(pa.array(np.concatenate(lengths), pa.int64())),
+            _one_list(pa.array(per_block, pa.int32())), pa.array([words.astype("<u8").tobytes()], pa.binary()),
         ]
         return pa.RecordBatch.from_arrays(columns, ["part", "chunk", "ids_before", "n_ids", "doc_ids", "doc_lengths", "block_words", "words"])
 
-    end = np.uint32(end_id).astype("<u4").tobytes()
     for batch in text_slices(batches, 1):
-        for doc, got in zip(batch.column(0).to_pylist(), encoder(path).encode(batch.column(1).to_pylist()), strict=True):
-            doc_ids.append(doc)
-            held.append(got + end)
-            size += len(got) // 4 + 1
+        ids, ends = with_end(*encoder(path).encode_array(batch.column(1)), end_id)
+        row = 0
+        while row < batch.num_rows:  # a chunk closes behind the document that brings it to its size
+            stop = min(int(np.searchsorted(ends, ends[row] + CHUNK_IDS - size)), batch.num_rows)
+            doc_ids.append(batch.column(0).slice(row, stop - row))
+            held.append(ids[ends[row] : ends[stop]])
+            lengths.append(np.diff(ends[row : stop + 1]))
+            size += int(ends[stop] - ends[row])
+            row = stop
             if size >= CHUNK_IDS:
                 yield close()
                 before += size
                 chunk += 1
-                doc_ids, held, size = [], [], 0
+                doc_ids, held, lengths, size = [], [], [], 0
     if held:
         yield close()
 
 
+def _one_list(values: pa.Array) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
+
+
 def write_token_files(docs: DataFrame, out: str, path: str, *, id_col: str = "doc_id", text_col: str = "text", end_id: int = 0) -> None:
     """Tokenize every text and write the ids, each document's ended by end_id, in ascending id order under the folder out."""
     spark = docs.sparkSession
@@ -204,15 +213,17 @@ def part_starts(files: DataFrame) -> dict[int, int]:
 
 def _documents(batches: Iterator[pa.RecordBatch], starts: dict[int, int], with_ids: bool) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for row in batch.to_pylist():
-            ids = decode_blocks(np.frombuffer(row["words"], "<u8"), np.array(row["block_words"], np.int64), row["n_ids"]).astype("<u4")
-            lengths = np.array(row["doc_lengths"], np.int64)
+        column = {name: batch.column(k) for k, name in enumerate(batch.schema.names)}
+        for k in range(batch.num_rows):
+            per_block = np.asarray(column["block_words"][k].values, np.int64)
+            ids = decode_blocks(np.frombuffer(column["words"][k].as_buffer(), "<u8"), per_block, column["n_ids"][k].as_py()).astype("<u4")
+            lengths = np.asarray(column["doc_lengths"][k].values, np.int64)
             ends = np.cumsum(lengths)
-            first = starts[row["part"]] + row["ids_before"]
+            first = starts[column["part"][k].as_py()] + column["ids_before"][k].as_py()
             data = memoryview(ids.tobytes())
-            spans = list(zip((4 * (ends - lengths)).tolist(), (4 * ends).tolist(), strict=True))
+            spans = zip((4 * (ends - lengths)).tolist(), (4 * ends).tolist(), strict=True)
             columns = {
-                "doc_id": pa.array(row["doc_ids"], pa.int64()), "start": pa.array(first + ends - lengths, pa.int64()), "n_tokens": pa.array(lengths, pa.int64()),
+                "doc_id": column["doc_ids"][k].values, "start": pa.array(first + ends - lengths, pa.int64()), "n_tokens": pa.array(lengths, pa.int64()),
                 "ids_crc32": pa.array([zlib.crc32(data[a:b]) for a, b in spans], pa.int64()),
             }
             if with_ids:

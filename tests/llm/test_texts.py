@@ -11,13 +11,13 @@ from collections import Counter
 
 import numpy as np
 import pytest
-from conftest import SMALL
+from conftest import MEDIUM, SMALL
 from hypothesis import given, settings
 from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 from starpass.llm import licences, line_dedup, packing, quality, queries, token_counts, token_files
-from starpass.llm.tokens import encoder, sub_batches, tokenizer_path
+from starpass.llm.tokens import CharClasses, SegmentEncoder, encoder, sub_batches, tokenizer_path
 
 PATH = tokenizer_path()
 SCHEMA = "doc_id bigint, text string, source string, n_chars bigint, drops string, pattern string, position int, tokens int"
@@ -51,10 +51,51 @@ TEXTS = st.lists(st.sampled_from([" ", "\n", "'", "s", "re", "ll", "a", "B", "é
 def test_encoder_and_transducer_equal_the_library(text):
     lib = encoder(PATH).tokenizer
     want = lib.encode(text, add_special_tokens=False).ids
-    assert np.frombuffer(encoder(PATH).encode([text])[0], "<u4").tolist() == want
+    assert encoder(PATH).encode([text])[0].tolist() == want
     assert token_counts.transducer(PATH).count_all([text])[0] == len(want)
 
 
+MARKS = ["-", ".", "'", '"', "(", ")", "->", "'s", "'ll", " '", "\u2000", "\u2003", "\u2009", "\u200a", "\u200b", "\u3000", "\xa0", "\x85", "\x1c", " ", "  ", "\n", "x", "bar", "é", "ß", "1", "²", "日", "\U0001f600", "\x00"]
+
+
+@pytest.mark.parametrize("cache", [600_000, 50])
+def test_many_texts_at_once(library, cache):
+    """Fresh and warm tables, two generations, texts that hold much punctuation and all kinds of white space."""
+    rng, e = random.Random(cache), SegmentEncoder(PATH, cache)
+    texts = ["".join(rng.choice(MARKS) for _ in range(rng.randint(0, 30))) for _ in range(3000)] + ["'-,xbar(see(seeend.foo-)", "a" * 2000, None, "x" * 16, " " * 40]
+    want = [library.encode(t or "", add_special_tokens=False).ids for t in texts]
+    for size in (7, 500, 10_000):
+        assert [x.tolist() for i in range(0, len(texts), size) for x in e.encode(texts[i : i + size])] == want
+
+
+def test_classes_are_the_libraries():
+    """White space by the library's own pattern, for every character of the first plane."""
+    classes = CharClasses(Tokenizer.from_file(PATH).pre_tokenizer)
+    white = {c for c in range(0x10000) if not 0xD800 <= c < 0xE000 and classes.of(np.array([c]))[0] == 0}
+    assert white == {9, 10, 11, 12, 13, 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000} and ord("-") not in white
+
+
+def test_other_tokenizer_files_go_to_the_library():
+    path = tokenizer_path("word_bpe_49k.json")
+    lib, e = Tokenizer.from_file(path), SegmentEncoder(path)
+    assert not e.byte_level and [x.tolist() for x in e.encode(["Some words, it's", "", None, "é-"])] == [lib.encode(t, add_special_tokens=False).ids for t in ("Some words, it's", "", "", "é-")]
+
+
+def test_files_and_pieces_of_the_table(spark, library):
+    """Every id of every document, as the library gives it."""
+    docs = {r["doc_id"]: r["text"] for r in queries.documents(spark, MEDIUM).collect()}
+    ids, at = {d: ids_of(library, t) for d, t in docs.items()}, 0
+    files = {r["doc_id"]: r for r in queries.op2_token_files(spark, MEDIUM).collect()}
+    assert files.keys() == ids.keys()
+    for d in sorted(ids):
+        assert (files[d]["start"], files[d]["n_tokens"], files[d]["ids_crc32"]) == (at, len(ids[d]), crc(ids[d]))
+        at += len(ids[d])
+    pieces = queries.op8_power_of_two_packing(spark, MEDIUM).collect()
+    assert sum(r["length"] for r in pieces) == at and all(r["ids_crc32"] == crc(ids[r["doc_id"]][r["start"] : r["start"] + r["length"]]) for r in pieces)
+    counts = {r["doc_id"]: r["n_tokens"] for r in queries.op4_token_counts(spark, MEDIUM).collect()}
+    assert counts == {d: len(x) - 1 for d, x in ids.items()}
+
+
 def test_transducer_over_chunks_and_clears(library):
     rng = random.Random(1)
     t = token_counts.CountTransducer(PATH)
@@ -132,6 +173,9 @@ def test_packing(spark, library):
             assert r["ids"] == part and r["ids_crc32"] == crc(part) and r["doc_tokens"] == len(ids) and r["offset"] == 0
             assert r["length"] & (r["length"] - 1) == 0 and r["length"] <= 1024
     assert packing.pack_documents(awkward(spark).where("false"), PATH).count() == 0
+    assert all(r["bucket"] == r["length"].bit_length() - 1 == r["sequence_id"] >> 57 for r in rows)
+    dealt = packing.batches(packing.pack_documents(awkward(spark), PATH), tokens_per_batch=2048).collect()
+    assert len(dealt) == len(rows) and all(len({r["length"] for r in dealt if r["batch_id"] == b}) == 1 for b in {r["batch_id"] for r in dealt})
     report = {r["length"]: r["n_tokens"] for r in packing.bucket_report(packing.pack_documents(awkward(spark), PATH)).collect()}
     assert sum(report.values()) == sum(r["length"] for r in rows)
     with pytest.raises(ValueError):
@@ -144,6 +188,15 @@ def test_binary_lengths(n, longest):
     assert sum(got) == n and got == sorted(got, reverse=True) and all(x & (x - 1) == 0 for x in got)
 
 
+def test_pieces_of_all_documents_at_once():
+    tokens = np.array([1, 5, 1024, 1023, 4096, 3000, 2])
+    for longest in (1, 8, 1024):
+        doc, start, length = packing.cut_pieces(tokens, longest)
+        for d, n in enumerate(tokens.tolist()):
+            want = packing.binary_lengths(n, longest)
+            assert length[doc == d].tolist() == want and start[doc == d].tolist() == [sum(want[:k]) for k in range(len(want))]
+
+
 def test_sub_batches():
     assert sub_batches(np.zeros(0, np.int64), 5) == []
     cut = sub_batches(np.array([3, 3, 10, 1, 1]), 5)
