@@ -350,8 +350,41 @@ def test_licence_model_on_changed_paragraphs():
                 kept = [w for w in words if rng.random() > 0.05]
                 right += model.families[int(model.probabilities(" ".join(kept)).argmax())] == family
                 total += 1
-    assert right / total > 0.9
-    assert all(any(a in t.lower() for a in licences.ANCHORS) for texts in licences.TEMPLATES.values() for t in texts)
+    assert right / total > 0.9 and len(licences.TEMPLATES) >= 15
+
+
+def test_unknown_is_calibrated():
+    """Paragraphs of words that the fit has not joined so: the class unknown, about as often as its probability says."""
+    model, rng = licences.fit(), random.Random(9)
+    words = sorted({w for t in licences.OTHERS for w in licences.words_of(t)})
+    p = [float(model.probabilities(" ".join(rng.choice(words) for _ in range(rng.randint(3, 15))))[-1]) for _ in range(300)]
+    assert sum(x > 0.5 for x in p) / len(p) > 0.9 and abs(sum(p) / len(p) - sum(x > 0.5 for x in p) / len(p)) < 0.1
+
+
+def scan_by_hand(text, model):
+    """Families and number of confirmed paragraphs, without any filter before the model."""
+
+    def judge(paragraph):
+        words = licences.words_of(paragraph)
+        p, pairs = model.probabilities(paragraph), set(licences.pairs_of(words))
+        family = model.families[int(p.argmax())]
+        share, matched = max([(len(pairs & set(x)) / len(x), len(pairs & set(x))) for name, x in licences.template_pairs() if name == family] or [(0, 0)])
+        return [(family, share, matched)] if family != licences.UNKNOWN and p.max() >= licences.LEAST_PROBABILITY and share >= licences.LEAST_SHARE else []
+
+    found = []
+    for block in re.split(licences.BLANK_LINES, text or ""):
+        lines = [f for line in block.split("\n") for f in judge(line)]
+        more = [f for f in judge(block) if f[2] > max([x[2] for x in lines], default=0)]
+        found += [x[0] for x in lines if not (more and x[1] < more[0][1])] + [x[0] for x in more]
+    return ",".join(sorted(set(found))), len(found)
+
+
+def test_licences_of_the_table(spark):
+    """Every document against all lines and blocks scored in plain Python."""
+    model = licences.fit()
+    docs = {r["doc_id"]: r["text"] for r in queries.documents(spark, MEDIUM).collect()}
+    got = {r["doc_id"]: (r["families"], r["n_confirmed"]) for r in queries.op9_licence_scan(spark, MEDIUM).collect()}
+    assert got == {d: scan_by_hand(t, model) for d, t in docs.items()} and any(f for f, _ in got.values())
 
 
 def test_licence_scan(spark):
@@ -362,17 +395,21 @@ def test_licence_scan(spark):
     assert [got[i]["families"] for i in range(8)] == ["", "", "", "MIT", "CC-BY-NC-4.0", "Apache-2.0,CC-BY-NC-4.0", "GPL-3.0", ""]
     assert got[0]["n_paragraphs"] == 1 and got[3]["n_paragraphs"] == 3 and licences.licence_rows(docs, model).count() == 9
     for i in (3, 4, 6):
-        line = next(x for x in texts[i].split("\n") if any(a in x.lower() for a in licences.ANCHORS))
+        line = max(texts[i].split("\n"), key=lambda x: "license" in x.lower())
         assert abs(got[i]["probability"] - model.probabilities(line).max()) < 1e-5
     assert licences.licence_rows(docs.where("false"), model).count() == 0
 
 
 def test_every_paragraph_at_the_share_is_scored(spark):
-    """Even if it has the fewest words with anchors: the longest part of each template without any, and a header line as it is wrapped."""
-    for texts in licences.TEMPLATES.values():
-        for t in texts:
-            pairs = licences.pairs_of(licences.words_of(t))
-            assert sum(not set(p.split(" ")) & set(licences.ANCHORS) for p in pairs) < licences.LEAST_SHARE * len(pairs)
+    """Also where only the share itself is left of a template, or a header line as it is wrapped."""
+    texts = []
+    for t in (t for ts in licences.TEMPLATES.values() for t in ts):
+        words = licences.words_of(t)
+        n = next(n for n in range(len(words) + 1) if len(set(licences.pairs_of(words[:n])) & set(licences.pairs_of(words))) >= licences.needed(licences.pairs_of(words)))
+        texts += [" ".join(words[:n]), "So. " + " ".join(words[:n]) + " Then more.", " ".join(words[: n - 1])]
+    rows = {r["doc_id"]: r["n_scored"] for r in licences.licence_rows(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")).collect()}
+    shares = [max(len(set(licences.pairs_of(licences.words_of(x))) & set(p)) / len(p) for _, p in licences.template_pairs()) for x in texts]
+    assert all(rows[i] == (shares[i] >= licences.LEAST_SHARE) for i in rows) and not all(rows.values())
     docs = spark.createDataFrame([(1, "This Source Code Form is subject to the terms of the Mozilla Public")], "doc_id bigint, text string")
     assert [(r["n_scored"], r["families"]) for r in licences.licence_rows(docs).collect()] == [(1, "MPL-2.0")]
 
@@ -380,12 +417,12 @@ def test_every_paragraph_at_the_share_is_scored(spark):
 def test_wrapped_notices(spark):
     """Each template in lines of 80 and of 50 columns, plain and as a comment, between other paragraphs."""
     wanted, rows = [], []
-    for family in ("MIT", "BSD-3-Clause", "MPL-2.0"):
-        for t in licences.TEMPLATES[family]:
+    for family, texts in licences.TEMPLATES.items():
+        for t in texts:
             for width, mark in ((80, ""), (50, " * ")):
                 lines = textwrap.wrap(t, width)
                 if len(lines) > 1:
                     rows.append((len(rows), f"Some words about the weather.\nAnd of the river.\n{mark}\n" + "\n".join(mark + x for x in lines) + "\n\nint main() {\n}"))
                     wanted.append(family)
     got = {r["doc_id"]: r["families"] for r in licences.licence_rows(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
-    assert [got[i] for i in range(len(rows))] == wanted and set(wanted) == {"MIT", "BSD-3-Clause", "MPL-2.0"}
+    assert [got[i] for i in range(len(rows))] == wanted and {"MIT", "BSD", "BSD-3-Clause", "Apache-2.0", "ISC", "MPL-2.0", "Zlib", "GPL", "GPL-2.0", "GPL-3.0"} <= set(wanted)
