@@ -288,18 +288,25 @@ def _looked_up(keys: Column, buckets: Column, size: int) -> Column:
     return F.transform(F.flatten(found), lambda x: x["w"])
 
 
+def _let(value: Column, body) -> Column:
+    """body(value), with the value computed once: inside a lambda Spark would else compute it wherever it is used."""
+    return F.element_at(F.transform(F.array(value), body), 1)
+
+
 def _scored(pair_grams: Column, words: Column, model: LicenceModel) -> Column:
     """Struct (family, probability, best: (share, matched)) of a paragraph. Templates and weights are literals of a size that no input changes."""
     grams = F.concat(F.array_distinct(words), pair_grams)  # pairs hold a blank, words none
     known = _looked_up(grams, *_buckets({g: list(w) for g, w in model.weights.items()}, "array<double>"))
     zero = F.array(*[F.lit(b) for b in model.bias])
     score = F.aggregate(known, zero, lambda acc, v: F.zip_with(acc, v, lambda a, b: a + b))
-    top = F.array_max(score)
-    weight = F.transform(score, lambda s: F.exp((s - top) / F.lit(model.temperature)))
-    best = F.array_position(score, top).cast("int")
-    probability = F.lit(1.0) / F.aggregate(weight, F.lit(0.0), lambda a, b: a + b)
-    family = F.element_at(F.array(*map(F.lit, model.families)), best)
-    return F.struct(family.alias("family"), probability.alias("probability"), _share(pair_grams, family).alias("best"))
+
+    def chosen(score: Column, top: Column) -> Column:
+        weight = F.transform(score, lambda s: F.exp((s - top) / F.lit(model.temperature)))
+        probability = F.lit(1.0) / F.aggregate(weight, F.lit(0.0), lambda a, b: a + b)
+        family = F.element_at(F.array(*map(F.lit, model.families)), F.array_position(score, top).cast("int"))
+        return _let(F.struct(family.alias("family"), probability.alias("probability")), lambda x: F.struct(x["family"].alias("family"), x["probability"].alias("probability"), _share(pair_grams, x["family"]).alias("best")))
+
+    return _let(score, lambda s: _let(F.array_max(s), lambda top: chosen(s, top)))
 
 
 def _share(pair_grams: Column, family: Column) -> Column:
