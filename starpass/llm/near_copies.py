@@ -5,8 +5,11 @@ among the first n - ceil(SHARE * n) + 1 of each set, whatever order of shingles
 shingle, members of a list are candidates, and nothing at or above the similarity is missed. Shingles that a sample of the documents
 holds repeatedly come last in the order, so that common passages make few lists; the order changes costs, not results.
 
-Equal sets are one class. Candidates that their first shingles do not rule out are verified on whole sets, in two rounds: first the members of each list along a tree, at a cost
-linear in the list; then all pairs of a list whose members the first round has not brought into one component.
+Equal sets are one class. Candidates are verified in two rounds: first the links that the SimHash search finds among the sets' fingerprints, and
+the members of each list along a tree, at a cost linear in the list; then all pairs of a list whose members the first round has not brought
+into one component. Before whole sets are compared, the sizes of two sets and their parities rule most candidates out: a parity is
+a row of bits, about as many as the set has shingles, each flipped by every shingle that falls on it, so that two sets differ in at least as many
+shingles as their parities in bits. The longer of two parities is folded to the shorter one's length, which keeps this so.
 
 Edge cases: a null, empty or blank text has one shingle without words, so such texts are copies of each other; fewer words than a
 shingle give one shingle; a null doc_id stands for a component only if all its ids are null; rows with one id and text stay or go
@@ -24,8 +27,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starpass.llm.components import connected_components
-from starpass.llm.simhash import ascii_words
-from starpass.llm.tokens import text_slices
+from starpass.llm.simhash import ascii_words, majority_bits, near_pairs
+from starpass.llm.tokens import sub_batches, text_slices
 from starpass.session import materialise, release, show_package_to_workers
 
 SEED = 42
@@ -35,6 +38,10 @@ SHARE = (4, 5)
 SAMPLE, MOST_COMMON = 20_000, 50_000
 #: Bits of the table that tells which texts may be asked for again; an exact join stands behind it.
 MARK_BITS = 1 << 24
+#: Fewest and most bits of a set's parity, which has at least one for each shingle between these.
+PARITY, MOST_PARITY = 512, 1 << 20
+#: Differing bits of two fingerprints that the SimHash search still links in the first round.
+RADIUS = 2
 #: Members of a list that one member is compared with in the first round.
 FAN = 64
 
@@ -84,15 +91,28 @@ def prefix_of(shingles: np.ndarray, common: np.ndarray, times: np.ndarray) -> np
     return shingles[np.lexsort((shingles, rank))[: n + 1 - -(-SHARE[0] * n // SHARE[1])]]
 
 
+def parities(sets: list[np.ndarray]) -> list[np.ndarray]:
+    """For each set the parity of its shingles, as 64-bit integers."""
+    sizes = np.array([len(x) for x in sets], np.int64)
+    bits = np.array([min(MOST_PARITY, max(PARITY, 1 << (len(x) - 1).bit_length())) for x in sets], np.int64)
+    first = np.concatenate([[0], np.cumsum(bits)])
+    at = np.concatenate([np.zeros(0, np.uint64), *sets]) >> np.uint64(32)
+    at = (at & np.repeat(bits - 1, sizes).astype(np.uint64)).astype(np.int64) + np.repeat(first[:-1], sizes)
+    flips = np.bincount(at, minlength=int(first[-1]))
+    return np.split(np.packbits((flips & 1).astype(np.uint8), bitorder="little").view(np.uint64), first[1:-1] // 64) if sets else []
+
+
 def _sketched(batches: Iterator[pa.RecordBatch], width: int, common: np.ndarray, times: np.ndarray) -> Iterator[pa.RecordBatch]:
     import xxhash
 
     for batch in text_slices(batches, 1):
         sets = [shingle_set(t, width) for t in batch.column(1).to_pylist()]
         of_set = np.array([xxhash.xxh64_intdigest(s.tobytes(), SEED) for s in sets], np.uint64).view(np.int64)
+        sizes = np.array([len(s) for s in sets], np.int64)
+        fp = np.concatenate([majority_bits(np.concatenate(sets[a:b]), sizes[a:b]) for a, b in sub_batches(sizes, 1 << 17)]).view(np.int64) if sets else np.zeros(0, np.int64)
         yield pa.RecordBatch.from_arrays(
-            [batch.column(0), batch.column(2), pa.array(of_set), pa.array([len(s) for s in sets], pa.int32()), _longs([prefix_of(s, common, times) for s in sets])],
-            ["doc_id", "text_key", "of_set", "n", "prefix"],
+            [batch.column(0), batch.column(2), pa.array(of_set), pa.array(sizes, pa.int32()), pa.array(fp), _longs(parities(sets)), _longs([prefix_of(s, common, times) for s in sets])],
+            ["doc_id", "text_key", "of_set", "n", "fp", "parity", "prefix"],
         )
 
 
@@ -139,27 +159,41 @@ def _free(spark: SparkSession, *paths: str) -> None:
     spark.sparkContext._jvm.System.gc()
 
 
+def _folded(column: str, other: str) -> Column:
+    """A parity at the length of the other, which for sets of like sizes is its own, twice or half of it. Parities are powers of two, bits their shingles' last ones."""
+    n = F.size(other)
+    return F.when(F.size(column) > n, F.zip_with(F.slice(column, F.lit(1), n), F.slice(column, n + 1, n), lambda x, y: x.bitwiseXOR(y))).otherwise(F.col(column))
+
+
 def _verified(pairs: DataFrame, classes: DataFrame, rows: DataFrame, width: int) -> DataFrame:
-    """The pairs (a, b) whose sets overlap enough. Whole sets are made only of those whose first shingles leave it open."""
-    # Lengths rule out most pairs, before any shingles are joined to them.
-    sizes = classes.select("of_set", "n")
-    sized = pairs.distinct().join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
-    pairs, pairs_at = materialise(sized.where(SHARE[1] * F.least("na", "nb") >= SHARE[0] * F.greatest("na", "nb")).select("a", "b"), "candidates")
-    # What the first shingles do not share can be shared by no more than all other shingles of the larger set.
-    both, sum_n, most_n = F.size(F.array_intersect("left", "right")), F.col("na") + F.col("nb"), F.greatest("na", "nb")
-    rest = F.ceil(F.lit(SHARE[0]) * most_n / SHARE[1]) - 1
-    possible = (SHARE[0] + SHARE[1]) * (both + rest) >= SHARE[0] * sum_n
-    hopeful = _joined(pairs, classes.withColumnRenamed("prefix", "shingles"), possible, "hopeful")
+    """The pairs (a, b) whose sets overlap enough. Whole sets are made only of those that sizes and parities leave open."""
+    sides = classes.select("of_set", "n", "parity")
+    sized = pairs.distinct().join(sides.toDF("a", "na", "pa"), "a").join(sides.toDF("b", "nb", "pb"), "b")
+    apart = F.aggregate(F.zip_with(_folded("pa", "pb"), _folded("pb", "pa"), lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda acc, x: acc + x)
+    # At the similarity the sets differ in (1 - share) / (1 + share) of both sizes together, at most.
+    possible = (SHARE[1] * F.least("na", "nb") >= SHARE[0] * F.greatest("na", "nb")) & (apart * (SHARE[1] + SHARE[0]) <= (SHARE[1] - SHARE[0]) * (F.col("na") + F.col("nb")))
+    hopeful, hopeful_at = materialise(sized.where(possible).select("a", "b"), "hopeful")
     ends = hopeful.select(F.explode(F.array("a", "b")).alias("of_set")).distinct()
-    asked, _ = materialise(ends.join(classes, "of_set").select("of_set", "n", _mark("least.doc_id", "least.text_key").alias("mark")), "asked")
+    asked, asked_at = materialise(ends.join(classes, "of_set").select("of_set", "n", _mark("least.doc_id", "least.text_key").alias("mark")), "asked")
     table = _bit_table(asked)
     made = rows.select(_mark("doc_id", "text_key").alias("mark"), "text").mapInArrow(lambda it: _whole(it, width, table), "mark long, shingles array<long>")
     sets, sets_at = materialise(asked.join(made, "mark").select("of_set", "n", "shingles").dropDuplicates(["of_set"]), "sets")
+    both, sum_n = F.size(F.array_intersect("left", "right")), F.col("na") + F.col("nb")
     links = _joined(hopeful, sets, (SHARE[0] + SHARE[1]) * both >= SHARE[0] * sum_n, "links")
-    _free(rows.sparkSession, pairs_at, sets_at)
+    _free(rows.sparkSession, hopeful_at, asked_at, sets_at)
     return links
 
 
+def _fingerprint_pairs(classes: DataFrame) -> DataFrame:
+    """Sets (a, b) whose fingerprints the SimHash search links: the least set of each fingerprint stands for it, and meets the others of its own."""
+    least = classes.groupBy("fp").agg(F.min("of_set").alias("a"))
+    fps, _ = materialise(least, "fingerprints")
+    own = classes.select("fp", F.col("of_set").alias("b")).join(fps, "fp").where("a <> b").select("a", "b")
+    links = near_pairs(fps.select("fp"), RADIUS).toDF("fa", "fb")
+    named = links.join(fps.toDF("fa", "a"), "fa").join(fps.toDF("fb", "b"), "fb").select("a", "b")
+    return own.unionAll(named)
+
+
 def _tree_pairs(lists: DataFrame) -> DataFrame:
     """Each member with its parent, by places in the list."""
     placed = lists.select("members", F.posexplode("members").alias("i", "b")).where("i > 0")
@@ -180,14 +214,15 @@ def near_copies(docs: DataFrame, *, width: int = 5, id_col: str = "doc_id", text
     """doc_id, text_key (xxhash64 of the text) and, of its component, the least_id and least_key of every document."""
     rows = _rows(docs, id_col, text_col)
     common, times = common_shingles(rows, width)
-    sketches, sketches_at = materialise(rows.mapInArrow(lambda it: _sketched(it, width, common, times), "doc_id long, text_key long, of_set long, n int, prefix array<long>"), "sketches")
+    sketches, sketches_at = materialise(rows.mapInArrow(lambda it: _sketched(it, width, common, times), "doc_id long, text_key long, of_set long, n int, fp long, parity array<long>, prefix array<long>"), "sketches")
     least = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_key")
-    classes, classes_at = materialise(sketches.groupBy("of_set").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.min(least).alias("least")), "classes")
-    sketches, _ = materialise(sketches.select("doc_id", "text_key", "of_set"), "sketches")
-    _free(docs.sparkSession, sketches_at)
-    listed = classes.select("of_set", F.explode("prefix").alias("shingle")).groupBy("shingle").agg(F.array_sort(F.collect_list("of_set")).alias("members"))
+    classes, classes_at = materialise(sketches.groupBy("of_set").agg(F.first("n").alias("n"), F.first("fp").alias("fp"), F.first("parity").alias("parity"), F.min(least).alias("least")), "classes")
+    listed = sketches.select("of_set", F.explode("prefix").alias("shingle")).groupBy("shingle").agg(F.array_sort(F.collect_set("of_set")).alias("members"))
     lists, lists_at = materialise(listed.where(F.size("members") > 1).select("members").distinct().withColumn("list_id", F.monotonically_increasing_id()), "lists")
-    links = _verified(_tree_pairs(lists), classes, rows, width)
+    narrow, _ = materialise(sketches.select("doc_id", "text_key", "of_set"), "members")
+    _free(docs.sparkSession, sketches_at)
+    sketches = narrow
+    links = _verified(_fingerprint_pairs(classes).unionAll(_tree_pairs(lists)), classes, rows, width)
     links = links.unionAll(_verified(_open_pairs(lists, connected_components(links)), classes, rows, width))
     linked = connected_components(links)
     of, _ = materialise(classes.join(linked, F.col("of_set") == F.col("id"), "left").select("of_set", "least", F.coalesce("component", "of_set").alias("component")), "members")

@@ -5,10 +5,10 @@ fingerprints within the radius agree in some partition up to its threshold; a th
 partition count and the thresholds come from a dynamic programme over estimated candidates, which uses bit statistics of all
 fingerprints. Rows probe the partitions, pairs are verified on all 64 bits.
 
-Copies are collapsed first: the search runs over different fingerprints. Buckets with more than BUCKET different fingerprints are not
-paired up: their members go through a second, equally exact search with a cost linear in their number. Each member names all points
-within half the radius of it; two fingerprints are within the radius exactly if they name a common point, and a point is named
-by at most 65 different fingerprints.
+Copies are collapsed first: the search runs over different fingerprints. How the members of a bucket find each other is chosen by the
+same kind of cost: n members make n * n / 2 pairs, or name n times the points within half the radius of them, and two fingerprints
+are within the radius exactly if one names a point within half the radius, rounded up, that the other names within half the radius, rounded
+down. Both ways are exact for every radius; the second is taken where it is the cheaper one, so no bucket costs more than its members times a constant.
 
 Edge cases: a null, empty or blank text has fingerprint zero, which links like any other; fewer words than a shingle give
 one shingle; repeated rows each get a row; a null doc_id never stands for a component; an empty table gives no rows; columns other
@@ -23,7 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from starpass.llm.components import connected_components
@@ -31,8 +31,8 @@ from starpass.llm.tokens import sub_batches, text_slices
 from starpass.session import materialise, show_package_to_workers
 
 SEED = 42
-#: Different fingerprints of one bucket that are still paired up; larger buckets take the linear search.
-BUCKET = 128
+#: Different fingerprints of which all pairs are looked at to estimate candidates.
+SAMPLE = 2000
 MOST_SHINGLES = 1 << 17
 _LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 
@@ -65,9 +65,13 @@ def fingerprints(texts: list[str | None], width: int) -> np.ndarray:
         else:
             hashes.extend(digest(b" ".join(x), SEED) for x in zip(*(itertools.islice(words, i, None) for i in range(width)), strict=False))
         counts.append(len(hashes) - before)
-    h, n = np.array(hashes, "<u8"), np.array(counts, np.int64)
+    return majority_bits(np.array(hashes, "<u8"), np.array(counts, np.int64))
+
+
+def majority_bits(h: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """For each run of n hashes the number whose bits are set in over half of them."""
     ends = np.cumsum(n)
-    sums = np.zeros((len(texts), 64), np.int64)
+    sums = np.zeros((len(n), 64), np.int64)
     for a, b in sub_batches(n, MOST_SHINGLES):
         lo, hi = int(ends[a] - n[a]), int(ends[b - 1])
         if b - a == 1:
@@ -82,14 +86,18 @@ def fingerprints(texts: list[str | None], width: int) -> np.ndarray:
 def _sketched(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
     for batch in text_slices(batches, 1):
         fp = fingerprints(batch.column(1).to_pylist(), width)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64), pa.int64())], ["doc_id", "fp"])
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fp.view(np.int64), pa.int64()), *batch.columns[2:]], ["doc_id", "fp", *batch.schema.names[2:]])
 
 
-def sketch(docs: DataFrame, *, width: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id and the fingerprint as a signed 64-bit integer."""
+def sketch(docs: DataFrame, *, width: int, id_col: str = "doc_id", text_col: str = "text", also: str | None = None) -> DataFrame:
+    """doc_id and the fingerprint as a signed 64-bit integer; also: a long column to carry along."""
     show_package_to_workers(docs.sparkSession)
-    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    return rows.mapInArrow(lambda it: _sketched(it, width), "doc_id long, fp long")
+    rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), *([F.col(also).alias("also")] if also else []))
+    return rows.mapInArrow(lambda it: _sketched(it, width), "doc_id long, fp long" + ", also long" * bool(also))
+
+
+def _hex(column: str) -> Column:
+    return F.lower(F.lpad(F.hex(column), 16, "0"))
 
 
 # -- the plan of the search
@@ -134,13 +142,19 @@ def correlated_groups(n: int, both: np.ndarray, m: int) -> list[list[int]]:
     return groups
 
 
-def estimated_pairs(n: int, differ: np.ndarray, radius: int) -> list[float]:
-    """Pairs expected within 0, 1, ..., radius differences in a partition, whose bits differ with the given chances."""
-    chance = np.zeros(radius + 1)
-    chance[0] = 1
-    for q in differ:
-        chance = chance * (1 - q) + np.concatenate([[0], chance[:-1]]) * q
-    return list(np.cumsum(chance) * n * n / 2)
+def sample_differences(fps: DataFrame) -> np.ndarray:
+    """The exclusive or of all pairs of a bounded sample of the fingerprints, the first by their hash."""
+    rows = fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(SAMPLE).collect()
+    fp = np.array([r["fp"] for r in rows], np.int64).view(np.uint64)
+    i, j = np.triu_indices(len(fp), 1)
+    return fp[i] ^ fp[j]
+
+
+def estimated_pairs(n: int, differences: np.ndarray, group: list[int], radius: int) -> list[float]:
+    """Pairs expected within 0, 1, ..., radius differences in a partition of bits, by their share in the sample, whatever the bits' correlations."""
+    mask = np.uint64(sum(1 << b for b in group))
+    apart = np.bincount(np.bitwise_count(differences & mask), minlength=radius + 1)[: radius + 1]
+    return list(np.cumsum(apart) / max(1, len(differences)) * n * n / 2)
 
 
 def allot_thresholds(costs: list[list[float]], radius: int) -> tuple[float, list[int]]:
@@ -161,14 +175,13 @@ def allot_thresholds(costs: list[list[float]], radius: int) -> tuple[float, list
 def plan_search(fps: DataFrame, radius: int) -> list[tuple[list[int], int]]:
     """Partitions and their thresholds; those with threshold -1 are left out."""
     n, both = bit_statistics(fps)
-    p = np.diag(both) / max(n, 1)
-    differ = 2 * p * (1 - p)
+    differences = sample_differences(fps)
     plans = []
     for m in range(1, radius + 3):
         groups = correlated_groups(n, both, m)
         costs = []
         for g in groups:
-            pairs = estimated_pairs(n, differ[g], radius)
+            pairs = estimated_pairs(n, differences, g, radius)
             probes = [n * sum(math.comb(len(g), d) for d in range(t + 1)) for t in range(radius + 1)]
             costs.append([a + b for a, b in zip(pairs, probes, strict=True)])
         cost, thresholds = allot_thresholds(costs, radius)
@@ -192,8 +205,17 @@ def _within(radius: int):
     return F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= radius
 
 
-def near_pairs(fps: DataFrame, radius: int, bucket: int = BUCKET) -> DataFrame:
-    """Links (a, b) among different fingerprints: their components are those of all pairs within the radius."""
+def points_named(radius: int) -> int:
+    """Points within half the radius, rounded up."""
+    return sum(math.comb(64, d) for d in range((radius + 1) // 2 + 1))
+
+
+def near_pairs(fps: DataFrame, radius: int, bucket: int | None = None) -> DataFrame:
+    """Links (a, b) among different fingerprints: their components are those of all pairs within the radius.
+
+    bucket: members from which on naming points is cheaper than pairing them up; by default where the costs are equal.
+    """
+    bucket = 2 * points_named(radius) if bucket is None else bucket
     plan = plan_search(fps, radius)
     parts = F.array(*[F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(F.lit(_as_long(g))).alias("block")) for i, (g, _) in enumerate(plan)])
     keys = fps.select("fp", F.inline(parts))
@@ -216,16 +238,19 @@ def near_pairs(fps: DataFrame, radius: int, bucket: int = BUCKET) -> DataFrame:
 
 
 def shared_points(fps: DataFrame, radius: int) -> DataFrame:
-    """Links whose components are those of all pairs within an even radius, at a cost linear in the fingerprints."""
-    if radius % 2:
-        raise ValueError("the linear search needs an even radius")
-    flips = F.array(*map(F.lit, _flips(list(range(64)), radius // 2)))
-    points = fps.select("fp", F.explode(F.transform(flips, lambda x: F.col("fp").bitwiseXOR(x))).alias("point"))
-    named = points.groupBy("point").agg(F.array_sort(F.collect_list("fp")).alias("by")).where(F.size("by") > 1)
-    return named.select(F.get("by", F.lit(0)).alias("a"), F.explode(F.slice("by", 2, 64**radius)).alias("b"))
+    """Links whose components are those of all pairs within the radius, at a cost linear in the fingerprints.
+
+    A point is named by a bounded number of fingerprints, however many there are; each is linked to the least of those closer to it.
+    """
+    near, far = radius // 2, (radius + 1) // 2
+    bits = list(range(64))
+    flips = F.array(*[F.struct(F.lit(x).alias("flip"), F.lit(bin(x & (1 << 64) - 1).count("1") <= near).alias("near")) for x in _flips(bits, far)])
+    points = fps.select("fp", F.explode(flips).alias("x")).select("fp", F.col("fp").bitwiseXOR(F.col("x.flip")).alias("point"), F.col("x.near").alias("near"))
+    named = points.groupBy("point").agg(F.min(F.when(F.col("near"), F.col("fp"))).alias("a"), F.collect_list("fp").alias("by")).where("a is not null and size(by) > 1")
+    return named.select("a", F.explode("by").alias("b")).where("a <> b").distinct()
 
 
-def near_duplicates(docs: DataFrame, *, width: int = 5, radius: int = 2, bucket: int = BUCKET, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, *, width: int = 5, radius: int = 2, bucket: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, fingerprint (16 hex digits) and component_id of every document."""
     sketches, _ = materialise(sketch(docs, width=width, id_col=id_col, text_col=text_col), "sketches")
     fps, _ = materialise(sketches.groupBy("fp").agg(F.min("doc_id").alias("least")), "fingerprints")
@@ -233,11 +258,19 @@ def near_duplicates(docs: DataFrame, *, width: int = 5, radius: int = 2, bucket:
     of, _ = materialise(fps.join(linked, F.col("fp") == F.col("id"), "left").select("fp", "least", F.coalesce("component", "fp").alias("component")), "members")
     lowest, _ = materialise(of.groupBy("component").agg(F.min("least").alias("component_id")), "lowest")
     named, _ = materialise(of.join(lowest, "component").select("fp", "component_id"), "named")
-    return sketches.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return sketches.join(named, "fp").select("doc_id", _hex("fp").alias("fingerprint"), "component_id")
 
 
 def keep_first(docs: DataFrame, *, width: int = 5, radius: int = 2, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents without those that a smaller doc_id of their component stands for. Rows with a null id stay."""
+    """The documents without those that a smaller doc_id of their component stands for.
+
+    Rows are told apart by id and text, so that rows which repeat an id go only by their own text. Rows with a null id stay; rows
+    without any other copy stay; null and blank texts are copies of each other; an empty table gives no rows.
+    """
+    key = F.xxhash64(F.col(text_col).cast("string"))
     found = near_duplicates(docs, width=width, radius=radius, id_col=id_col, text_col=text_col)
-    gone = found.where(F.col("doc_id") != F.col("component_id")).select(F.col("doc_id").alias("__starpass_gone")).distinct()
-    return docs.join(gone, F.col(id_col) == F.col("__starpass_gone"), "left_anti")
+    smaller = found.where(F.col("doc_id") != F.col("component_id")).select("doc_id", "fingerprint").distinct()
+    keyed = sketch(docs.withColumn("__starpass_key", key), width=width, id_col=id_col, text_col=text_col, also="__starpass_key")
+    gone = keyed.withColumn("fingerprint", _hex("fp")).join(smaller, ["doc_id", "fingerprint"], "left_semi").select(F.col("doc_id").alias("__starpass_gone"), F.col("also").alias("__starpass_key")).distinct()
+    gone, _ = materialise(gone, "gone")
+    return docs.join(gone, (F.col(id_col).cast("long") == F.col("__starpass_gone")) & (key == F.col("__starpass_key")), "left_anti")

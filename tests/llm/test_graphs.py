@@ -116,6 +116,39 @@ def test_unequal_thresholds_lose_nothing(spark, monkeypatch, plan):
         assert {p: got.get(p, p) for p in points} == want
 
 
+@pytest.mark.parametrize("radius", [0, 1, 2, 3, 4])
+@pytest.mark.parametrize("bucket", [None, 1])
+def test_simhash_is_exact_for_every_radius(spark, radius, bucket):
+    """Also where all fingerprints of a bucket name points instead of being paired up."""
+    rng = random.Random(radius)
+    points = [rng.getrandbits(64) for _ in range(12)]
+    for p in list(points):
+        for _ in range(4):
+            p ^= sum(1 << b for b in rng.sample(range(64), rng.choice([1, 2, 3, 4, 5])))
+            points.append(p)
+    signed = sorted({p - (1 << 64) if p >> 63 else p for p in points})
+    want = components_by_hand(signed, [(a, b) for a, b in itertools.combinations(signed, 2) if ((a ^ b) & (1 << 64) - 1).bit_count() <= radius])
+    got = {r["id"]: r["component"] for r in connected_components(simhash.near_pairs(spark.createDataFrame([(p,) for p in signed], "fp bigint"), radius, bucket)).collect()}
+    assert {p: got.get(p, p) for p in signed} == want
+
+
+def test_keep_first_tells_rows_of_one_id_apart(spark):
+    """A text without any copy stays, whatever other rows its id has."""
+    a, b = "one text that is here twice with some words", "another text without any copy of its own here"
+    rows = [(3, a), (5, a), (5, b), (None, a), (None, None), (7, None), (8, "")]
+    kept = simhash.keep_first(spark.createDataFrame(rows, "doc_id bigint, text string"), width=3).collect()
+    assert Counter(map(tuple, kept)) == Counter([(3, a), (5, b), (None, a), (None, None), (7, None)])
+
+
+def test_estimates_heed_correlated_bits():
+    """Four bits that are always equal differ in none or all, which independent bits would do once in eight."""
+    rng = np.random.default_rng(1)
+    fp = rng.integers(0, 2**60, 300).astype(np.uint64) & ~np.uint64(15) | np.where(rng.random(300) < 0.5, 15, 0).astype(np.uint64)
+    i, j = np.triu_indices(300, 1)
+    none, one = simhash.estimated_pairs(300, fp[i] ^ fp[j], [0, 1, 2, 3], 1)
+    assert none == one and 0.4 < none / (300 * 300 / 2) < 0.6
+
+
 def test_simhash_empty_table(spark):
     assert simhash.near_duplicates(spark.createDataFrame([], "doc_id bigint, text string")).count() == 0
 
@@ -273,6 +306,7 @@ def test_oracles(spark, name):
 
 def test_pipeline_stages(spark):
     """Each stage against its own input, by hand."""
+    from test_near_copies import near_by_hand
     from test_texts import clean_by_hand
 
     docs = spark.read.parquet(f"{SMALL}/documents.parquet")
@@ -284,10 +318,9 @@ def test_pipeline_stages(spark):
     got = {r["doc_id"]: r for r in lines.collect()}
     assert {k: r["text"] or "" for k, r in got.items()} == dict(clean_by_hand([(r["doc_id"], r["text"]) for r in rows]))
     assert lines.schema == docs.schema and all(r["n_chars"] == len(r["text"] or "") for r in got.values())
-    fps = {k: fingerprint_by_hand(r["text"], 3) for k, r in got.items()}
-    groups = components_by_hand(fps, [(a, b) for a, b in itertools.combinations(fps, 2) if (fps[a] ^ fps[b]).bit_count() <= 2])
+    ids = sorted(got)
     single = corpus_pipeline.near_copies(spark, lines, SMALL)
-    assert {r["doc_id"] for r in single.collect()} == set(groups.values()) and single.columns == docs.columns
+    assert {r["doc_id"] for r in single.collect()} == {ids[i] for i in set(near_by_hand([got[i]["text"] for i in ids]).values())} and single.columns == docs.columns
     mixture = corpus_pipeline.source_mixture(spark, single, SMALL)
     assert mixture.columns == docs.columns
     pieces = corpus_pipeline.packed(spark, mixture, SMALL)
@@ -297,6 +330,28 @@ def test_pipeline_stages(spark):
     assert whole.select("sequence_id").distinct().count() == whole.count()
 
 
+def test_pipeline_stages_on_awkward_rows(spark, tmp_path):
+    """Nulls in any column, empty and repeated rows, missing labels, empty tables, columns with clashing names: a defined result for each stage."""
+    spark.createDataFrame([], "doc_id bigint, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    long = " ".join(f"word{i}" for i in range(80))
+    shared = "a line that several of these documents share with each other"
+    rows = [(1, long, "en", "a", 5), (1, long, "en", "a", 5), (2, None, None, None, None), (None, long + " more", "en", None, 1), (4, "", "en", "a", 0), (5, f"{shared}\n{long} five", "en", "b", 9)]
+    rows += [(6, f"{shared}\n" + " ".join(f"other{i}" for i in range(90)), "en", "b", 9), (7, f"{shared}\n" + " ".join(f"third{i}" for i in range(90)), "en", "b", 9)]
+    docs = spark.createDataFrame([(*r, 0, "m", 1) for r in rows], "doc_id bigint, text string, lang string, source string, n_chars bigint, bucket int, mark string, fp bigint")
+    kept = corpus_pipeline.quality_rules(spark, docs, str(tmp_path))
+    assert sorted((r["doc_id"] or 0 for r in kept.collect())) == [0, 1, 1, 5, 6, 7] and kept.columns == docs.columns
+    lines = {r["doc_id"]: r["text"] for r in corpus_pipeline.repeated_lines(spark, docs, str(tmp_path)).collect()}
+    assert shared not in lines[5] and shared not in lines[6] and shared in lines[7] and lines[2] is None and lines[4] == ""
+    single = corpus_pipeline.near_copies(spark, docs, str(tmp_path)).collect()
+    assert Counter(r["doc_id"] for r in single) == Counter([1, 1, 2, 6, 7])  # null and empty texts are copies, the row without an id is one of 1, and 5 holds most of 1
+    mixture = corpus_pipeline.source_mixture(spark, docs, str(tmp_path))
+    assert mixture.columns == docs.columns and not {r["doc_id"] for r in mixture.collect()} & {2, 4}
+    pieces = corpus_pipeline.packed(spark, docs, str(tmp_path)).collect()
+    assert Counter(r["doc_id"] for r in pieces if r["start"] == 0) == Counter(r[0] for r in rows)
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.where("false"), str(tmp_path)).count() == 0, name
+
+
 def test_registered_names():
     numbers = sorted(int(k[2:].split("_")[0]) for k in queries.QUERIES)
     assert numbers == list(range(1, 11)) and [n for n, _ in corpus_pipeline.STAGES] == ["quality", "lines", "near copies", "mixture", "packing"]
