@@ -1,13 +1,17 @@
-"""Reversible line deduplication: exact reference tables behind sharded cuckoo filters.
+"""Reversible line deduplication: exact references of keys to documents behind sharded cuckoo filters.
 
-A line's key is its trimmed, lower-cased text, held as 128 hash bits. The reference table has a row for each key and document that
-holds it; counts and the largest holder come from it, so insertions and deletions of documents are exact and
-undo each other. Keys are dealt out to shards; each shard has a cuckoo filter of the keys that repeat in enough documents, which
-supports deletion of a key as well. A line is looked up in the exact counts only if its shard's filter lets it through.
+A line's key is its trimmed, lower-cased text, held as 128 hash bits. The exact table has a row for each key and document that
+holds it; counts and the largest holder come from it, so insertions and deletions of documents are exact and undo each other.
+Keys are dealt out to shards, and each shard has cuckoo filters of the keys that the table holds. Of the keys of new documents only those that
+their shard's filters let through are looked up in the table. Filters are read, grown and written by tasks that hold one shard
+at a time: nothing is collected or sent to all executors. What travels by shard are different keys, so a line that many documents hold
+weighs no more than any other; references meet their counts in joins that Spark can deal anew.
+
+The query and the pipeline's stage insert all documents into a new index and take from its table what each document loses.
 
 Edge cases: a null or empty text is one empty line; keys shorter than the least length always stay; a document that repeats a
 line counts once; of the lines of a repeated key only those in the largest doc_id stay, all of them; rows that repeat a
-doc_id are one document for the counts and are each cleaned; a null doc_id counts as a document, smaller than all others; an empty table gives no rows.
+doc_id are one document for the counts and are each cleaned; a null doc_id counts as a document, smaller than all others; documents that are inserted again change nothing; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -21,16 +25,15 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starpass.llm.tokens import text_slices
-from starpass.session import materialise, release, scratch_path, show_package_to_workers
+from starpass.session import materialise, release, show_package_to_workers
 
 #: The ASCII white space that is trimmed.
 BLANK = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Seed of the second half of a key's hash; the first is Spark's own 42.
 SECOND_SEED = 7
-SHARDS = 64
-#: Most bytes of all shards' filters that are sent to every executor; beyond it lines go to the exact counts unfiltered.
-MOST_FILTER_BYTES = 64 << 20
+#: Fewest shards, and the input partitions for which one more is taken.
+SHARDS, PARTITIONS_PER_SHARD = 64, 8
 
 
 def line_keys(text: Column) -> Column:
@@ -119,9 +122,9 @@ class CuckooFilter:
                     break
 
     @classmethod
-    def of(cls, h1: np.ndarray, h2: np.ndarray) -> CuckooFilter:
-        """A filter with room for all keys."""
-        room = max(8, len(h1))
+    def of(cls, h1: np.ndarray, h2: np.ndarray, room: int = 8) -> CuckooFilter:
+        """A filter with room for all keys, or for more."""
+        room = max(room, len(h1))
         while True:
             made = cls(room)
             if made.insert(h1, h2):
@@ -139,42 +142,79 @@ class CuckooFilter:
         return made
 
 
+class FilterChain:
+    """The filters of one shard: a new one is added when the last has no room, so that no key must be read again."""
+
+    def __init__(self, filters: list[CuckooFilter] | None = None):
+        self.filters = filters or []
+
+    def contains(self, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(h1), bool)
+        for f in self.filters:
+            out |= f.contains(h1, h2)
+        return out
+
+    def insert(self, h1: np.ndarray, h2: np.ndarray) -> None:
+        """Add different keys that are not held yet."""
+        if self.filters:
+            last = self.filters[-1]
+            before = last.table.copy()
+            if np.count_nonzero(before) + len(h1) <= 0.8 * before.size and last.insert(h1, h2):
+                return
+            last.table = before
+        if len(h1):
+            self.filters.append(CuckooFilter.of(h1, h2, room=max([8, *(2 * np.count_nonzero(f.table) for f in self.filters)])))
+
+    def remove(self, h1: np.ndarray, h2: np.ndarray) -> None:
+        """Take out keys that were inserted, from the first filter that may have them."""
+        left = np.arange(len(h1))
+        for f in self.filters:
+            here = f.contains(h1[left], h2[left])
+            f.remove(h1[left[here]], h2[left[here]])
+            left = left[~here]
+        self.filters = [f for f in self.filters if f.table.any()]
+
+    def to_list(self) -> list[bytes]:
+        return [f.to_bytes() for f in self.filters]
+
+
 def shard_of(h1: Column, shards: int) -> Column:
     return F.pmod(h1, F.lit(shards)).cast("int")
 
 
-def build_filters(keys: DataFrame, shards: int) -> DataFrame:
-    """(shard, filter): the cuckoo filter of each shard's keys (h1, h2). Keys are hashes, so shards are even."""
-    show_package_to_workers(keys.sparkSession)
+def _by_shard(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, FilterChain, np.ndarray, np.ndarray]]:
+    """Each shard of the task with its filters and the keys that came for it. Rows arrive sorted by shard, the filters' row first."""
+    shard, chain, held = None, FilterChain(), []
 
-    def build(key: tuple, rows: pa.Table) -> pa.Table:
-        made = CuckooFilter.of(np.asarray(rows["h1"]), np.asarray(rows["h2"]))
-        return pa.table({"shard": pa.array([key[0].as_py()], pa.int32()), "filter": pa.array([made.to_bytes()], pa.binary())})
+    def keys() -> tuple[np.ndarray, np.ndarray]:
+        return tuple(np.concatenate([np.zeros(0, np.int64), *(x[k] for x in held)]) for k in (0, 1))
 
-    return keys.select(shard_of(F.col("h1"), shards).alias("shard"), "h1", "h2").groupBy("shard").applyInArrow(build, "shard int, filter binary")
+    for batch in batches:
+        of = np.asarray(batch.column(0))
+        cuts = [0, *(np.flatnonzero(np.diff(of)) + 1).tolist(), len(of)]
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            if a == b:
+                continue
+            if shard is not None and of[a] != shard:
+                yield shard, chain, *keys()
+                chain, held = FilterChain(), []
+            shard = int(of[a])
+            if batch.column(3)[a].is_valid:
+                chain, a = FilterChain([CuckooFilter.from_bytes(x.as_buffer()) for x in batch.column(3)[a]]), a + 1
+            held.append((np.asarray(batch.column(1).slice(a, b - a)).astype(np.int64), np.asarray(batch.column(2).slice(a, b - a)).astype(np.int64)))
+    if shard is not None:
+        yield shard, chain, *keys()
 
 
-def _passing(batches: Iterator[pa.RecordBatch], filters: dict[int, bytes], shards: int) -> Iterator[pa.RecordBatch]:
-    opened = {k: CuckooFilter.from_bytes(v) for k, v in filters.items()}
-    for batch in batches:
-        h1, h2 = np.asarray(batch.column(0)), np.asarray(batch.column(1))
-        shard, ok = h1 % shards, np.zeros(len(h1), bool)
-        for k in np.unique(shard).tolist():
-            if k in opened:
-                rows = np.flatnonzero(shard == k)
-                ok[rows] = opened[k].contains(h1[rows], h2[rows])
-        yield batch.filter(pa.array(ok))
-
-
-def filtered_references(refs: DataFrame, keys: DataFrame) -> DataFrame:
-    """The references of the keys, and few others: what the shards' filters let through. Filters over the size bound are not used."""
-    n = keys.count()
-    if 8 * n > MOST_FILTER_BYTES:
-        return refs.join(keys, ["h1", "h2"], "left_semi")
-    shards = max(SHARDS, n // 50_000)
-    held = {r["shard"]: bytes(r["filter"]) for r in build_filters(keys, shards).collect()}
-    sent = refs.sparkSession.sparkContext.broadcast(held)
-    return refs.mapInArrow(lambda it: _passing(it, sent.value, shards), refs.schema)
+def _probed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for _, chain, h1, h2 in _by_shard(batches):
+        yield pa.RecordBatch.from_arrays([pa.array(h1), pa.array(h2), pa.array(chain.contains(h1, h2))], ["h1", "h2", "maybe"])
+
+
+def _changed(batches: Iterator[pa.RecordBatch], adds: bool) -> Iterator[pa.RecordBatch]:
+    for shard, chain, h1, h2 in _by_shard(batches):
+        (chain.insert if adds else chain.remove)(h1, h2)
+        yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([chain.to_list()], pa.list_(pa.binary()))], ["shard", "filters"])
 
 
 def doomed_keys(refs: DataFrame, repeated: DataFrame) -> DataFrame:
@@ -247,19 +287,21 @@ def clean(docs: DataFrame, doomed: DataFrame, *, with_text: bool, id_col: str =
 
 
 def _find_doomed(docs: DataFrame, least_length: int, least_docs: int, id_col: str, text_col: str) -> DataFrame:
-    """The keys that may repeat, their filters, exact counts of what passes, and so what each document loses."""
-    refs = references(docs, least_length=least_length, id_col=id_col, text_col=text_col)
-    keys, keys_at = materialise(candidate_keys(refs, least_docs), "candidates")
-    passed, passed_at = materialise(filtered_references(refs, keys), "passed")
-    # Written first: a join of two exchanges can be dealt anew by Spark where one line holds many rows, a join with an aggregate cannot.
-    repeated, repeated_at = materialise(repeated_keys(passed, least_docs), "repeated")
-    doomed, _ = materialise(doomed_keys(passed, repeated), "doomed")
-    release(docs.sparkSession, keys_at, passed_at, repeated_at)
+    """All documents inserted into a new index: what each of them loses."""
+    shards = max(SHARDS, docs.rdd.getNumPartitions() // PARTITIONS_PER_SHARD)
+    index = LineIndex(docs.sparkSession, least_length=least_length, least_docs=least_docs, shards=shards)
+    index.insert(docs, id_col=id_col, text_col=text_col)
+    doomed, _ = materialise(doomed_keys(*index.repeated_references()), "doomed")
+    index.close()
     return doomed
 
 
 def strip_documents(docs: DataFrame, *, least_length: int = 20, least_docs: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents with all their columns, their texts without repeated lines."""
+    """The documents with all their columns, their texts without repeated lines.
+
+    A text that loses nothing stays as it is, null too; a null doc_id is a document, smaller than all others; rows that repeat an id are one
+    document for the counts and are each cleaned; an empty table gives no rows.
+    """
     show_package_to_workers(docs.sparkSession)
     lost = _find_doomed(docs, least_length, least_docs, id_col, text_col).select(F.col("doc_id").alias("__starpass_lost"), F.col("drops").alias("__starpass_drops"))
     joined = docs.join(lost.hint("shuffle_hash"), F.col(id_col).cast("long").eqNullSafe(F.col("__starpass_lost")), "left").drop("__starpass_lost")
@@ -275,76 +317,109 @@ def drop_repeated_lines(docs: DataFrame, *, least_length: int = 20, least_docs:
 
 
 class LineIndex:
-    """Incremental form: the exact references by shard and a filter of all keys held, under one folder.
+    """The exact references, as folders that insertions add and deletions subtract, and the filters of all shards.
 
-    Each version of the references is a folder of its own; a change writes the next one, so a failed change leaves the last
-    version as it was. insert() probes the filters, and joins with the references only keys that may be known.
+    A change writes new folders and only then becomes the index's state, so a failed change leaves it as it was.
     """
 
+    _REFS, _FILTERS = "h1 long, h2 long, doc_id long", "shard int, filters array<binary>"
+
     def __init__(self, spark: SparkSession, *, least_length: int = 20, least_docs: int = 3, shards: int = SHARDS):
+        show_package_to_workers(spark)
         self.spark, self.least_length, self.least_docs, self.shards = spark, least_length, least_docs, shards
-        self.refs_at: str | None = None
-        self.filters: dict[int, CuckooFilter] = {}
+        self.parts: list[tuple[bool, str]] = []  # in order: references that were added (True) or taken out
+        self.filters_at: str | None = None
+        self._repeated: tuple[DataFrame, DataFrame, list[str]] | None = None
+
+    def _read(self, schema: str, path: str | None) -> DataFrame:
+        return self.spark.createDataFrame([], schema) if path is None else self.spark.read.schema(schema).parquet(path)
 
     def references(self) -> DataFrame:
-        schema = "h1 long, h2 long, doc_id long, shard int"
-        if self.refs_at is None:
-            return self.spark.createDataFrame([], schema)
-        return self.spark.read.schema(schema).parquet(self.refs_at)
-
-    def _publish(self, refs: DataFrame) -> None:
-        path = scratch_path(self.spark, "line-index")
-        refs.select("h1", "h2", "doc_id", shard_of(F.col("h1"), self.shards).alias("shard")).write.partitionBy("shard").parquet(path)
-        old, self.refs_at = self.refs_at, path
+        """Each key and document that holds it, once."""
+        out = None
+        for added, path in self.parts:
+            part = self._read(self._REFS, path)
+            out = part if out is None else out.unionAll(part) if added else out.join(part, out["h1"].eqNullSafe(part["h1"]) & (out["h2"] == part["h2"]) & out["doc_id"].eqNullSafe(part["doc_id"]), "left_anti")
+        return self._read(self._REFS, None) if out is None else out
+
+    def _at_shards(self, keys: DataFrame) -> DataFrame:
+        """Different keys, and the filters of all shards, by shard."""
+        rows = keys.select(shard_of(F.col("h1"), self.shards).alias("shard"), "h1", "h2", F.lit(None).cast("array<binary>").alias("filters"))
+        if self.filters_at:
+            rows = self._read(self._FILTERS, self.filters_at).select("shard", F.lit(None).cast("long").alias("h1"), F.lit(None).cast("long").alias("h2"), "filters").unionAll(rows)
+        tasks = min(self.shards, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
+        return rows.repartition(tasks, "shard").sortWithinPartitions("shard", F.col("filters").isNull())
+
+    def _known(self, keys: DataFrame) -> DataFrame:
+        """Those of the keys that the table holds. The filters decide which are looked up."""
+        maybe, at = materialise(self._at_shards(keys).mapInArrow(_probed, "h1 long, h2 long, maybe boolean").where("maybe").select("h1", "h2"), "maybe")
+        found, _ = materialise(maybe.join(self.references().select("h1", "h2"), ["h1", "h2"], "left_semi"), "known")
+        release(self.spark, at)
+        return found
+
+    def _change_filters(self, keys: DataFrame, adds: bool) -> None:
+        old = self.filters_at
+        _, self.filters_at = materialise(self._at_shards(keys).mapInArrow(lambda it: _changed(it, adds), self._FILTERS), "filters")
         if old:
             release(self.spark, old)
 
-    def _sent(self) -> dict[int, bytes]:
-        return {k: f.to_bytes() for k, f in self.filters.items()}
+    def _forget(self) -> None:
+        if self._repeated:
+            release(self.spark, *self._repeated[2])
+        self._repeated = None
 
-    def insert(self, docs: DataFrame) -> DataFrame:
+    def insert(self, docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
         """Add documents; gives the keys that were not held before."""
-        show_package_to_workers(self.spark)
-        new = references(docs, least_length=self.least_length).distinct()
-        held = self.references()
-        sent, shards = self._sent(), self.shards
-        keys = new.select("h1", "h2").distinct()
-        maybe = keys.mapInArrow(lambda it: _passing(it, sent, shards), keys.schema)
-        known = maybe.join(held.select("h1", "h2").distinct(), ["h1", "h2"], "left_semi")
-        fresh, _ = materialise(keys.join(known, ["h1", "h2"], "left_anti"), "fresh")
-        self._publish(held.select("h1", "h2", "doc_id").unionAll(new).distinct())
-        self._grow(fresh)
+        new, new_at = materialise(references(docs, least_length=self.least_length, id_col=id_col, text_col=text_col), "references")
+        keys, keys_at = materialise(new.groupBy("h1", "h2").agg(F.count("*").alias("rows")), "keys")
+        if self.parts:
+            known = self._known(keys)
+            fresh, _ = materialise(keys.join(known, ["h1", "h2"], "left_anti").select("h1", "h2"), "fresh")
+            # Documents that are here already add nothing; only references of known keys can be meant.
+            held = self.references().join(known, ["h1", "h2"], "left_semi")
+            again = new.join(held, new["h1"].eqNullSafe(held["h1"]) & (new["h2"] == held["h2"]) & new["doc_id"].eqNullSafe(held["doc_id"]), "left_anti")
+            _, added_at = materialise(again, "references")
+            release(self.spark, new_at)
+        else:
+            fresh, added_at = keys.select("h1", "h2"), new_at
+        self._change_filters(fresh, adds=True)
+        self.parts.append((True, added_at))
+        self._forget()
         return fresh
 
     def delete(self, doc_ids: DataFrame) -> DataFrame:
         """Take out documents (a frame with doc_id); gives the keys that no document holds any more."""
-        held = self.references().select("h1", "h2", "doc_id")
-        kept, _ = materialise(held.join(doc_ids.select("doc_id").distinct(), "doc_id", "left_anti").select("h1", "h2", "doc_id"), "kept")
-        gone, _ = materialise(held.select("h1", "h2").distinct().join(kept.select("h1", "h2").distinct(), ["h1", "h2"], "left_anti"), "gone")
-        self._publish(kept)
-        for shard, rows in self._by_shard(gone):
-            self.filters[shard].remove(*rows)
+        ids = doc_ids.select("doc_id").distinct()
+        held = self.references()
+        lost, lost_at = materialise(held.join(ids, held["doc_id"].eqNullSafe(ids["doc_id"]), "left_semi").distinct(), "lost")
+        self.parts.append((False, lost_at))
+        gone, _ = materialise(lost.select("h1", "h2").distinct().join(self.references().select("h1", "h2"), ["h1", "h2"], "left_anti"), "gone")
+        self._change_filters(gone, adds=False)
+        self._forget()
         return gone
 
-    def _by_shard(self, keys: DataFrame) -> Iterator[tuple[int, tuple[np.ndarray, np.ndarray]]]:
-        """One shard's keys at a time: their number is bounded by the filter they go to."""
-        by = keys.select("h1", "h2", shard_of(F.col("h1"), self.shards).alias("shard"))
-        for shard in [r["shard"] for r in by.select("shard").distinct().collect()]:
-            rows = by.where(F.col("shard") == shard).toArrow()
-            yield shard, (np.asarray(rows["h1"]), np.asarray(rows["h2"]))
-
-    def _grow(self, fresh: DataFrame) -> None:
-        for shard, rows in self._by_shard(fresh):
-            have = self.filters.get(shard)
-            if have is None or not have.insert(*rows):
-                all_keys = self.references().where(F.col("shard") == shard).select("h1", "h2").distinct().toArrow()
-                self.filters[shard] = CuckooFilter.of(np.asarray(all_keys["h1"]), np.asarray(all_keys["h2"]))
-
-    def may_hold(self, shard: int, h1: np.ndarray, h2: np.ndarray) -> np.ndarray:
-        return self.filters[shard].contains(h1, h2) if shard in self.filters else np.zeros(len(h1), bool)
+    def repeated_references(self) -> tuple[DataFrame, DataFrame]:
+        """References of the keys with enough rows, and (h1, h2, n_docs, last_doc) of those in enough documents."""
+        if self._repeated is None:
+            refs = self.references()
+            # Written first: a join of two exchanges can be dealt anew by Spark where one line holds many rows, a join with an aggregate cannot.
+            keys, keys_at = materialise(candidate_keys(refs, self.least_docs), "candidates")
+            passed, passed_at = materialise(refs.join(keys, ["h1", "h2"], "left_semi"), "passed")
+            repeated, repeated_at = materialise(repeated_keys(passed, self.least_docs), "repeated")
+            release(self.spark, keys_at)
+            self._repeated = passed, repeated, [passed_at, repeated_at]
+        return self._repeated[:2]
+
+    def may_hold(self, keys: DataFrame) -> DataFrame:
+        """(h1, h2, maybe): what the filters say of different keys."""
+        return self._at_shards(keys).mapInArrow(_probed, "h1 long, h2 long, maybe boolean")
 
     def clean(self, docs: DataFrame, *, with_text: bool = True) -> DataFrame:
         """The documents without the lines that the index, as it is now, calls repeated."""
-        refs = references(docs, least_length=self.least_length)
-        repeated = repeated_keys(self.references(), self.least_docs)
-        return clean(docs, doomed_keys(refs, repeated), with_text=with_text)
+        return clean(docs, doomed_keys(references(docs, least_length=self.least_length), self.repeated_references()[1]), with_text=with_text)
+
+    def close(self) -> None:
+        """Delete all that the index has written."""
+        self._forget()
+        release(self.spark, *[at for _, at in self.parts], *([self.filters_at] if self.filters_at else []))
+        self.parts, self.filters_at = [], None

@@ -242,13 +242,6 @@ def test_line_dedup_awkward(spark):
     assert stripped.columns == awkward(spark).columns and Counter(map(tuple, stripped.collect())) == Counter(map(tuple, awkward(spark).collect()))
 
 
-def test_line_filter_bound_gives_the_same(spark, monkeypatch):
-    docs = spark.createDataFrame(make_lines(), "doc_id bigint, text string")
-    a = line_dedup.drop_repeated_lines(docs).collect()
-    monkeypatch.setattr(line_dedup, "MOST_FILTER_BYTES", 0)
-    assert sorted(a) == sorted(line_dedup.drop_repeated_lines(docs).collect())
-
-
 def test_cuckoo_filter():
     rng = np.random.default_rng(2)
     h1, h2 = (rng.integers(-(2**63), 2**63 - 1, 5000) for _ in range(2))
@@ -264,21 +257,57 @@ def test_cuckoo_filter():
     assert not tight.insert(h1, h2)
 
 
+def test_filter_chain():
+    rng = np.random.default_rng(4)
+    h1, h2 = (rng.integers(-(2**63), 2**63 - 1, 6000) for _ in range(2))
+    chain = line_dedup.FilterChain()
+    for a in range(0, 6000, 500):
+        chain.insert(h1[a : a + 500], h2[a : a + 500])
+    assert 1 < len(chain.filters) < 12 and chain.contains(h1, h2).all()
+    chain.remove(h1[:3000], h2[:3000])
+    assert chain.contains(h1[:3000], h2[:3000]).mean() < 0.01 and chain.contains(h1[3000:], h2[3000:]).mean() > 0.99
+    chain.remove(h1[3000:], h2[3000:])
+    assert not any(f.table.any() for f in chain.filters)
+
+
+def table_of(index):
+    return sorted(map(tuple, index.references().select("h1", "h2", "doc_id").collect()), key=str)
+
+
 def test_line_index_is_reversible(spark):
     docs = make_lines(5, 30)
     frame = spark.createDataFrame(docs, "doc_id bigint, text string")
     index = line_dedup.LineIndex(spark, shards=4)
     index.insert(frame.where("doc_id < 20"))
-    first = sorted(map(tuple, index.references().select("h1", "h2", "doc_id").collect()))
+    first = table_of(index)
     index.insert(frame.where("doc_id >= 20"))
     got = {r["doc_id"]: r["kept_text"] for r in index.clean(frame).collect()}
     assert got == dict(clean_by_hand(docs))
-    gone = index.delete(frame.where("doc_id >= 20").select("doc_id")).collect()
-    assert sorted(map(tuple, index.references().select("h1", "h2", "doc_id").collect())) == first
-    h1, h2 = (np.array([r[c] for r in gone], np.int64) for c in ("h1", "h2"))
-    assert len(gone) and sum(index.may_hold(int(a % 4), np.array([a]), np.array([b]))[0] for a, b in zip(h1, h2, strict=True)) <= 1
+    both = table_of(index)
+    index.insert(frame.where("doc_id > 10"))  # again: nothing changes
+    assert table_of(index) == both
+    gone = index.delete(frame.where("doc_id >= 20").select("doc_id"))
+    assert table_of(index) == first
+    assert gone.count() and index.may_hold(gone).where("maybe").count() <= 1
+    held = index.references().select("h1", "h2").distinct()
+    assert index.may_hold(held).where("not maybe").count() == 0
     left = {r["doc_id"]: r["kept_text"] for r in index.clean(frame.where("doc_id < 20")).collect()}
     assert left == dict(clean_by_hand(docs[:20]))
+    index.close()
+
+
+def test_line_index_on_awkward_documents(spark):
+    """Nothing inserted, null and repeated ids, an id that is not there."""
+    index = line_dedup.LineIndex(spark, shards=3)
+    empty = spark.createDataFrame([], "doc_id bigint, text string")
+    assert index.insert(empty).count() == 0 and index.clean(empty).count() == 0 and index.delete(empty.select("doc_id")).count() == 0
+    line = "one line that is long enough to count"
+    frame = spark.createDataFrame([(None, line), (1, line), (1, line), (2, line), (3, None)], "doc_id bigint, text string")
+    assert index.insert(frame).count() == 1
+    assert Counter((r["doc_id"], r["n_dropped"]) for r in index.clean(frame).collect()) == Counter([(None, 1), (1, 1), (1, 1), (2, 0), (3, 0)])
+    index.delete(spark.createDataFrame([(None,), (77,)], "doc_id bigint"))
+    assert all(r["n_dropped"] == 0 for r in index.clean(frame).collect())
+    assert index.delete(spark.createDataFrame([(1,), (2,)], "doc_id bigint")).count() == 1 and index.references().count() == 0
 
 
 # -- quality
