@@ -1,70 +1,111 @@
 """Token counts by a transducer that is compiled from a tokenizer file.
 
-States are the texts that a pre-token can have so far. A transition reads one character; if that ends a pre-token, it emits
-the number of its tokens, and the start of what follows is the next state. States and transitions are determinised as texts ask for
-them and kept in a flat hash table, so that one numpy step moves all lanes.
-
-Chunks run in parallel. After white space that follows something else, and between different character classes, no token
-reaches over: there the state no longer depends on what came before. A chunk's state map is thus its head (up to its first such
-place), which needs the state before it, and a tail that gives the same state and count for every entry state. Tails run
-first, all at once; maps then compose in rounds, each of which runs the heads whose entry state is known.
-Stretches without such a place that are longer than LONGEST characters go to the tokenizer itself.
-
-Edge cases: a null or empty text has 0 bytes and 0 tokens; very long texts are cut into chunks; special strings inside texts are
-single tokens, as the library has it; repeated rows are counted each; an empty table gives no rows.
+The transducer reads the bytes of a pre-token. A transition's count is the change in the number of tokens that the byte brings, which may be
+negative where it lets tokens merge; counts along a text add up to its tokens. States and transitions are compiled from the vocabulary
+and its merges: the last token of a text is the one token at its end that stands beside the last token of what is before it, as merging both
+alone shows. So a state is the longest end of the text that begins some token, with the last token and the relative
+count at each place of it; texts with equal ends share states. States are determinised as texts ask for them, and kept in a flat hash table, so that
+one numpy step moves all lanes. The library counts nothing here; tests compare with it.
+
+Where pre-tokens begin follows from the classes of neighbouring characters; there the state starts anew. Texts are cut into chunks that
+run in parallel: a chunk's state map leads from an entry state to its exit state and count, and the part behind its first
+beginning of a pre-token is the same for every entry. Maps compose by a parallel prefix scan in rounds that double. A chunk that lies within one pre-token is entered in
+the state that the bytes before it suggest; where the scan finds another state there, its map is extended by that state and the scan is run again.
+
+Edge cases: a null or empty text has 0 bytes and 0 tokens; very long texts and pre-tokens are cut into chunks like others; special strings inside texts are
+single tokens, as the library has it; repeated rows are counted each; an empty table gives no rows. Files of other kinds than byte-level ones are
+counted by the library.
 """
 
 from __future__ import annotations
 
+import json
+import re
 import threading
 from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import sub_batches, text_slices
+from starpass.llm.tokens import CharClasses, byte_letters, is_byte_level, pretoken_starts, text_slices
 from starpass.session import show_package_to_workers
 
-#: Character classes.
-SPACE, LETTER, DIGIT, OTHER = 0, 1, 2, 3
-#: What may follow an apostrophe to make a pre-token of its own.
-CONTRACTIONS = ("'s", "'t", "'re", "'ve", "'m", "'ll", "'d")
-LONGEST = 64
-CHUNK = 128
-BATCH_CHARS = 2 << 20
+#: Bytes of a chunk, and those before one that suggest its entry state.
+CHUNK, WARM_UP = 128, 48
+BATCH_BYTES = 2 << 20
 #: Most transitions that a worker keeps; the table is then started anew.
 MOST_EDGES = 2_000_000
 _MULTIPLY = np.uint64(0x9E3779B97F4A7C15)
 
 
+class Merges:
+    """The vocabulary as bytes, and which tokens stand beside each other, from the merges alone."""
+
+    def __init__(self, model: dict):
+        byte_of = {c: b for b, c in enumerate(byte_letters())}
+        self.spelling = {i: bytes(byte_of[c] for c in token) for token, i in model["vocab"].items()}
+        self.single = {b[0]: i for i, b in self.spelling.items() if len(b) == 1}
+        self.rank: dict[tuple[int, int], tuple[int, int]] = {}
+        for k, pair in enumerate(model["merges"]):
+            a, b = pair.split(" ") if isinstance(pair, str) else pair
+            self.rank.setdefault((model["vocab"][a], model["vocab"][b]), (k, model["vocab"][a + b]))
+        whole = {b: i for i, b in self.spelling.items()}
+        #: Tokens that merging their own bytes gives, by their bytes; and the beginnings of these.
+        self.tokens = {b: i for b, i in whole.items() if len(b) == 1 or self.merge(b) == [i]}
+        self.begins = {b[:k] for b in self.tokens for k in range(1, len(b))}
+        self.beside: dict[tuple[int, int], bool] = {}
+
+    def merge(self, data: bytes) -> list[int]:
+        ids = [self.single[x] for x in data]
+        while len(ids) > 1:
+            known = [(r, p) for p in zip(ids, ids[1:], strict=False) if (r := self.rank.get(p))]
+            if not known:
+                break
+            a, b = min(known)[1]
+            out, k = [], 0
+            while k < len(ids):
+                if k + 1 < len(ids) and ids[k] == a and ids[k + 1] == b:
+                    out.append(self.rank[a, b][1])
+                    k += 2
+                else:
+                    out.append(ids[k])
+                    k += 1
+            ids = out
+        return ids
+
+    def stand(self, a: int, b: int) -> bool:
+        """Whether merging the bytes of both gives just these two."""
+        found = self.beside.get((a, b))
+        if found is None:
+            found = self.beside[a, b] = self.merge(self.spelling[a] + self.spelling[b]) == [a, b]
+        return found
+
+
 class CountTransducer:
-    """Lazily determinised transducer of one byte-level tokenizer file. State 0 is the start; a state's text is its path."""
+    """Lazily determinised transducer of one byte-level tokenizer file. State 0 is the beginning of a pre-token."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.pre = self.tokenizer.pre_tokenizer
-        self.classes = np.full(0x110000, 255, np.uint8)
-        vocab = self.tokenizer.get_vocab()
-        self.n_bytes = np.zeros(max(vocab.values(), default=0) + 1, np.int64)
-        for token, i in vocab.items():
-            self.n_bytes[i] = len(token)  # the byte-level alphabet has one character for each byte
-        self.newline = self.count("\n")
+        tokenizer = Tokenizer.from_file(path)
+        if not is_byte_level(tokenizer):
+            raise ValueError("not a byte-level file")
+        added = tokenizer.get_added_tokens_decoder().values()
+        self.specials = re.compile(b"|".join(re.escape(t.content.encode()) for t in sorted(added, key=lambda t: -len(t.content)))) if added else None
+        self.classes = CharClasses(tokenizer.pre_tokenizer)
+        self.merges = Merges(json.loads(tokenizer.to_str())["model"])
         self.clear()
 
     def clear(self) -> None:
-        size = 1 << 16
-        self.n_states, self.n_edges = 1, 0
-        self.parent, self.char = np.zeros(size, np.int32), np.zeros(size, np.int32)
-        self.kind, self.plain = np.zeros(size, np.uint8), np.zeros(size, bool)
-        self.tokens = np.full(size, -1, np.int32)  # of a state's text, once a pre-token has ended there
-        self.tokens[0] = 0
-        self._table(size)
+        #: Of each state: the end of the text, the last token at each place of it (-1: none) and the count there, against the count here.
+        self.states: list[tuple[bytes, tuple[int, ...], tuple[int, ...]]] = [(b"", (-1,), (0,))]
+        self.number = {self.states[0]: 0}
+        self.n_edges = 0
+        self._table(1 << 16)
 
     def _table(self, size: int) -> None:
         self.shift = np.uint64(64 - (size.bit_length() - 1))
@@ -75,136 +116,26 @@ class CountTransducer:
 
     # -- compiling
 
-    def _class(self, code: int) -> int:
-        """Ask the pre-tokenizer: a character joins letters, digits or others, or is white space."""
-        c = chr(code)
-        for cls, probe in ((LETTER, "a"), (DIGIT, "1"), (OTHER, "!")):
-            if len(self.pre.pre_tokenize_str(probe + c)) == 1:
-                return cls
-        return SPACE
-
-    def learn_classes(self, codes: np.ndarray) -> None:
-        for code in np.unique(codes[self.classes[codes] == 255]).tolist():
-            self.classes[code] = self._class(code)
-
-    def count(self, text: str) -> int:
-        return len(self.tokenizer.encode(text, add_special_tokens=False).ids)
-
-    def text(self, state: int) -> str:
-        out = []
-        while state:
-            out.append(chr(self.char[state]))
-            state = self.parent[state]
-        return "".join(reversed(out))
-
-    def counts_of(self, states: np.ndarray) -> np.ndarray:
-        """Tokens of the states' texts, asked of the library for many new ones at once."""
-        missing = np.unique(states[self.tokens[states] < 0])
-        for s in missing[~self.plain[missing]].tolist():
-            self.tokens[s] = self.count(self.text(s))
-        missing = missing[self.plain[missing]]
-        for i in range(0, len(missing), 4000):
-            part = missing[i : i + 4000]
-            # The paths, from their ends; a new line stands before those that do not begin with a space, to part them.
-            chars, at, lane = [], part.astype(np.int64), np.arange(len(part))
-            while len(at):
-                chars.append((lane, self.char[at]))
-                at = self.parent[at]
-                at, lane = at[at > 0], lane[at > 0]
-            lanes = np.concatenate([x for x, _ in chars])
-            codes = np.concatenate([x for _, x in chars])
-            first = np.zeros(len(part), np.int32)
-            first[lanes] = codes  # the last that is written is the path's first character
-            bare = np.flatnonzero(first != 32)
-            lanes, codes = np.concatenate([lanes, bare]), np.concatenate([codes, np.full(len(bare), 10, np.int32)])
-            order = np.argsort(lanes[::-1], kind="stable")
-            codes = codes[::-1][order]
-            ids = np.array(self.tokenizer.encode_batch_fast([codes.astype("<u4").tobytes().decode("utf-32-le")], add_special_tokens=False)[0].ids, np.int64)
-            width = 1 + (codes > 0x7F) + (codes > 0x7FF) + (codes > 0xFFFF)
-            ends = np.cumsum(np.bincount(lanes[::-1][order], width, len(part))).astype(np.int64)
-            took = np.diff(np.searchsorted(np.cumsum(self.n_bytes[ids]), ends) + 1, prepend=0)
-            took[bare] -= self.newline
-            self.tokens[part] = took
-        return self.tokens[states]
-
-    def _grow(self, states: np.ndarray, codes: np.ndarray) -> np.ndarray:
-        """New states that append a character to others; the pairs are different and new."""
-        first, n = self.n_states, len(states)
-        while first + n > len(self.parent):
-            for name in ("parent", "char", "kind", "plain", "tokens"):
-                old = getattr(self, name)
-                more = np.full(len(old), -1, old.dtype) if name == "tokens" else np.zeros(len(old), old.dtype)
-                setattr(self, name, np.concatenate([old, more]))
-        new = np.arange(first, first + n)
-        self.n_states += n
-        cls = self.classes[codes]
-        self.parent[new], self.char[new], self.kind[new] = states, codes, cls
-        self.plain[new] = (cls != SPACE) & np.where(states == 0, codes != 39, self.plain[states] | ((self.parent[states] == 0) & (self.char[states] == 32)))
-        return new
-
-    def _path(self, text: str) -> int:
-        """The state of a text, made if it is new."""
-        state = 0
-        for c in text:
-            key = state << 21 | ord(c)
-            at = ((key * 0x9E3779B97F4A7C15) & 0xFFFFFFFFFFFFFFFF) >> int(self.shift)
-            while self.keys[at] >= 0 and self.keys[at] != key:
-                at = (at + 1) & self.mask
-            if self.keys[at] == key:
-                state = int(self.target[at])
-            else:
-                self.learn_classes(np.array([ord(c)]))
-                new = self._grow(np.array([state]), np.array([ord(c)]))
-                self._put(np.array([key]), new, np.zeros(1, np.int64))
-                state = int(new[0])
-        return state
-
-    def _closed(self, text: str) -> int:
-        return int(self.counts_of(np.array([self._path(text)]))[0]) if text else 0
-
-    def _odd_step(self, state: int, code: int) -> tuple[str, int, bool]:
-        """After white space or an apostrophe: the next state's text, the tokens of what has ended, whether the text grew."""
-        text, c, cls = self.text(state), chr(code), int(self.classes[code])
-        if not text:
-            return c, 0, True
-        if self.kind[state] == SPACE:
-            if cls == SPACE:
-                return text + c, 0, True
-            if text[-1] == " ":
-                return " " + c, self._closed(text[:-1]), text == " "
-            return c, self._closed(text[:-1]) + self._closed(text[-1]), False
-        if cls == LETTER and any(x.startswith(text + c) for x in CONTRACTIONS):
-            return text + c, 0, True
-        if text in CONTRACTIONS:
-            return c, self._closed(text), False
-        if text in ("'r", "'v", "'l"):  # no contraction after all: the letter opens a word
-            return (text[1:] + c, self._closed("'"), False) if cls == LETTER else (c, self._closed("'") + self._closed(text[1:]), False)
-        if cls == self.kind[state]:
-            return text + c, 0, True
-        return c, self._closed(text), False
-
-    def _missing(self, key: int) -> bool:
-        at = ((key * 0x9E3779B97F4A7C15) & 0xFFFFFFFFFFFFFFFF) >> int(self.shift)
-        while self.keys[at] >= 0 and self.keys[at] != key:
-            at = (at + 1) & self.mask
-        return bool(self.keys[at] < 0)
-
-    def _insert(self, keys: np.ndarray) -> None:
-        """Compile new transitions."""
-        states, codes = keys >> 21, keys & 0x1FFFFF
-        plain, same = self.plain[states], self.classes[codes] == self.kind[states]
-        grow, cut = plain & same, plain & ~same
-        if grow.any():
-            self._put(keys[grow], self._grow(states[grow], codes[grow]), np.zeros(int(grow.sum()), np.int64))
-        if cut.any():
-            counts = self.counts_of(states[cut])
-            self._put(keys[cut], self.target[self._find(codes[cut])], counts)
-        for key, state, code in zip(*(x[~plain].tolist() for x in (keys, states, codes)), strict=True):
-            text, emitted, grows = self._odd_step(state, code)
-            if grows:
-                self._path(text)  # its last transition is this one
-            elif self._missing(key):
-                self._put(np.array([key]), np.array([self._path(text)]), np.array([emitted]))
+    def _step(self, state: int, byte: int) -> tuple[int, int]:
+        """The state after one more byte, and by how much the count grows."""
+        end, lasts, counts = self.states[state]
+        text, m = end + bytes([byte]), self.merges
+        for k in range(len(text)):  # the longest token first; just one stands beside what is before it
+            token = m.tokens.get(text[k:])
+            if token is not None and (lasts[k] < 0 or m.stand(lasts[k], token)):
+                break
+        grown = counts[k] + 1
+        lasts, counts = (*lasts, token), (*counts, grown)
+        start = next((k for k in range(len(text)) if text[k:] in m.begins), len(text))
+        key = text[start:], lasts[start:], tuple(c - grown for c in counts[start:])
+        to = self.number.setdefault(key, len(self.states))
+        if to == len(self.states):
+            self.states.append(key)
+        return to, grown
+
+    def _compile(self, keys: np.ndarray) -> None:
+        made = [self._step(k >> 8, k & 255) for k in keys.tolist()]
+        self._put(keys, np.array([x for x, _ in made], np.int64), np.array([x for _, x in made], np.int64))
 
     def _put(self, keys: np.ndarray, to: np.ndarray, emitted: np.ndarray) -> None:
         """Enter transitions with different new keys, all lanes at once."""
@@ -248,7 +179,7 @@ class CountTransducer:
         at, missing = self._probe(keys)
         if len(missing):
             mask = self.mask
-            self._insert(np.unique(keys[missing]))
+            self._compile(np.unique(keys[missing]))
             if self.mask != mask:
                 return self._find(keys)
             at[missing] = self._probe(keys[missing])[0]
@@ -256,109 +187,118 @@ class CountTransducer:
 
     # -- running
 
-    def run(self, codes: np.ndarray, starts: np.ndarray, ends: np.ndarray, states: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Read codes[start:end] in each lane from its state: the states and the counts emitted."""
-        states, counts = states.astype(np.int64), np.zeros(len(starts), np.int64)
-        order = np.argsort(starts - ends, kind="stable")  # longest first, so that the lanes still running are a prefix
-        at, state, got = starts[order], states[order], counts[order]
-        lengths = (ends - starts)[order]
+    def run(self, b: np.ndarray, opens: np.ndarray, starts: np.ndarray, ends: np.ndarray, states: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Read b[start:end] in each lane from its state: the states and the counts."""
+        lengths = ends - starts
+        order = np.argsort(-lengths, kind="stable")  # longest first, so that the lanes still running are a prefix
+        at, state, got = starts[order], states[order].astype(np.int64), np.zeros(len(starts), np.int64)
+        lengths = lengths[order]
         live = np.searchsorted(-lengths, -np.arange(1, int(lengths.max(initial=0)) + 1), side="right")
         for n in live.tolist():
-            slot = self._find(state[:n] << 21 | codes[at[:n]])
+            here = at[:n]
+            slot = self._find(np.where(opens[here], 0, state[:n]) << 8 | b[here])
             got[:n] += self.emit[slot]
             state[:n] = self.target[slot]
             at[:n] += 1
-        states[order], counts[order] = state, got
-        return states, counts
-
-    def resets(self, codes: np.ndarray) -> np.ndarray:
-        """Places before which a token always ends."""
-        cls = self.classes[codes]
-        out = np.ones(len(codes), bool)
-        if len(codes) > 1:
-            a, b = cls[:-1], cls[1:]
-            out[1:] = (a != SPACE) & (a != b) & ((codes[:-1] != 39) | (b == SPACE))
-        return out
+        out, counts = np.empty_like(state), np.empty_like(got)
+        out[order], counts[order] = state, got
+        return out, counts
 
-    def count_texts(self, texts: list[str]) -> np.ndarray:
-        """Tokens of each text, none of which holds a special string."""
+    def count_bytes(self, b: np.ndarray, bounds: np.ndarray) -> np.ndarray:
+        """Tokens of each text b[bounds[i]:bounds[i + 1]] of UTF-8 bytes, none of which holds a special string."""
         if self.n_edges > MOST_EDGES:
             self.clear()
-        lengths = np.array([len(t) for t in texts], np.int64)
-        codes = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.int64)
-        out = np.zeros(len(texts), np.int64)
-        if not len(codes):
+        out = np.zeros(len(bounds) - 1, np.int64)
+        if not len(b):
             return out
-        self.learn_classes(codes)
-        first = np.concatenate([[0], np.cumsum(lengths)])
-        reset = self.resets(codes)
-        reset[first[:-1][lengths > 0]] = True
-        owner = np.repeat(np.arange(len(texts)), lengths)
-        # Stretches too long to compile: the library counts them, and they are taken out of the lanes.
-        places = np.flatnonzero(reset)
-        long = np.flatnonzero(np.diff(places, append=len(codes)) > LONGEST)
-        keep = np.ones(len(codes), bool)
-        for i in long.tolist():
-            a, b = int(places[i]), int(places[i + 1]) if i + 1 < len(places) else len(codes)
-            t = owner[a]
-            out[t] += self.count(texts[t][a - first[t] : b - first[t]])
-            keep[a:b] = False
-        if len(long):
-            reset = self._reset_after(reset, keep)
-            codes, owner = codes[keep], owner[keep]
-            if not len(codes):
-                return out
-        # Chunks, and the first place in each where the state is known.
-        cut = np.zeros(len(codes), bool)
-        cut[::CHUNK] = True
-        starts = np.flatnonzero(cut)
-        ends = np.append(starts[1:], len(codes))
-        places = np.flatnonzero(reset)
-        nearest = np.append(places, len(codes))[np.searchsorted(places, starts)]
-        known = np.minimum(nearest, ends)
-        lane_at = np.unique(np.concatenate([known[known < ends], places[np.diff(owner[places], prepend=-1) != 0]]))
-        lane_end = np.append(lane_at[1:], len(codes))
-        # A tail runs to its chunk's end; a text that begins in the chunk opens a tail of its own.
-        chunk_end = ends[np.searchsorted(starts, lane_at, side="right") - 1]
-        tail_end = np.minimum(lane_end, chunk_end)
-        state, count = self.run(codes, lane_at, tail_end, np.zeros(len(lane_at), np.int64))
-        np.add.at(out, owner[lane_at], count)
-        # Compose: the head of each following chunk is read from the state that its predecessors' maps give.
-        head, lane = tail_end, np.arange(len(lane_at))
-        open_ = head < lane_end
-        np.add.at(out, owner[lane_at[~open_]], self.counts_of(state[~open_]))
-        while open_.any():
-            lane, head, at_state = lane[open_], head[open_], state[open_]
-            stop = np.minimum(lane_end[lane], head + CHUNK)
-            state, count = self.run(codes, head, stop, at_state)
-            np.add.at(out, owner[lane_at[lane]], count)
-            head = stop
-            ended = head >= lane_end[lane]
-            np.add.at(out, owner[lane_at[lane[ended]]], self.counts_of(state[ended]))
-            open_ = ~ended
+        first = np.zeros(len(b), bool)
+        first[bounds[:-1][bounds[:-1] < len(b)]] = True
+        opens = pretoken_starts(b, self.classes.of_bytes(b), first)
+        # Chunks, each within one text.
+        sizes = np.diff(bounds)
+        n_chunks = -(-sizes // CHUNK)
+        text = np.repeat(np.arange(len(sizes)), n_chunks)
+        upto = np.cumsum(n_chunks)
+        starts = bounds[text] + CHUNK * (np.arange(len(text)) - (upto - n_chunks)[text])
+        ends = np.minimum(starts + CHUNK, bounds[text + 1])
+        fresh = first[starts]
+        # The part of each map behind the first beginning of a pre-token: the same for every entry state.
+        places = np.append(np.flatnonzero(opens), len(b))
+        reset = np.minimum(places[np.searchsorted(places, starts)], ends)
+        constant = reset < ends
+        exits, counts = np.zeros(len(starts), np.int64), np.zeros(len(starts), np.int64)
+        exits[constant], counts[constant] = self.run(b, opens, reset[constant], ends[constant], np.zeros(int(constant.sum()), np.int64))
+        # The part before it, from the exit of the chunk before, or from what the last bytes suggest where that exit is not constant.
+        entry = np.zeros(len(starts), np.int64)
+        entry[1:] = exits[:-1]
+        entry[fresh] = 0
+        guess = np.flatnonzero(~fresh & ~np.append(True, constant[:-1]))
+        if len(guess):
+            entry[guess] = self.run(b, opens, np.maximum(starts[guess] - WARM_UP, bounds[text[guess]]), starts[guess], np.zeros(len(guess), np.int64))[0]
+        heads = np.zeros(len(starts), np.int64)
+        rows = np.flatnonzero(reset > starts)
+        while len(rows):
+            states, heads[rows] = self.run(b, opens, starts[rows], reset[rows], entry[rows])
+            exits[rows] = np.where(constant[rows], exits[rows], states)
+            whole, total, leads = compose(fresh, entry, exits, counts + heads)
+            # Chunks that are entered in a state their map does not have yet, the first of each text; what comes before them is settled.
+            bad = np.flatnonzero(~whole & np.append(True, whole[:-1]) & ~fresh)
+            if not len(bad):
+                break
+            entry[bad] = leads[bad - 1]
+            rows = bad
+        else:
+            whole, total, leads = compose(fresh, entry, exits, counts)
+        some = n_chunks > 0
+        out[some] = total[upto[some] - 1]
         return out
 
-    @staticmethod
-    def _reset_after(reset: np.ndarray, keep: np.ndarray) -> np.ndarray:
-        """Resets of what stays: what follows a stretch that was taken out starts anew."""
-        out = reset.copy()
-        out[1:] |= keep[1:] & ~keep[:-1]
-        return out[keep]
-
-    def count_all(self, texts: list[str | None]) -> np.ndarray:
+    def count_all(self, texts: pa.Array | list[str | None]) -> np.ndarray:
         """Tokens of any texts: special strings are cut out and count one each."""
-        plain, owner, extra = [], [], np.zeros(len(texts), np.int64)
-        for i, t in enumerate(texts):
-            if not t:
-                continue
-            if any(s in t for s in self.specials):
-                extra[i] = self.count(t)
-            else:
-                plain.append(t)
-                owner.append(i)
-        for a, b in sub_batches(np.array([len(t) for t in plain], np.int64), BATCH_CHARS):
-            extra[owner[a:b]] += self.count_texts(plain[a:b])
-        return extra
+        texts = pc.fill_null(pa.array(texts, pa.large_string()) if isinstance(texts, list) else texts.cast(pa.large_string()), "")
+        if not len(texts):
+            return np.zeros(0, np.int64)
+        bounds = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1]
+        lo = int(bounds[0])
+        data = texts.buffers()[2]
+        b = np.frombuffer(data, np.uint8)[lo : int(bounds[-1])] if data is not None and data.size else np.zeros(0, np.uint8)
+        bounds = bounds - lo
+        found = [m.span() for m in self.specials.finditer(b.tobytes())] if self.specials else []
+        owner = np.searchsorted(bounds, [s for s, _ in found], side="right") - 1
+        if any(e > bounds[t + 1] for (_, e), t in zip(found, owner, strict=True)):  # over the border of two texts: each is looked at alone
+            return np.concatenate([self.count_all(texts.slice(k, 1)) for k in range(len(texts))])
+        if found:
+            keep = np.ones(len(b), bool)
+            for s, e in found:
+                keep[s:e] = False
+            moved = np.concatenate([[0], np.cumsum(keep)])
+            cuts = np.sort(np.concatenate([bounds[:-1], [e for _, e in found]]), kind="stable")
+            n = self.count_bytes(b[keep], moved[np.append(cuts, len(b))])
+            of = np.searchsorted(bounds, cuts, side="right") - 1
+            # A piece that begins where empty texts stand belongs to the last of them, and is empty or its own.
+            return np.bincount(np.minimum(of, len(texts) - 1), n, len(texts)).astype(np.int64) + np.bincount(owner, minlength=len(texts))
+        return self.count_bytes(b, bounds)
+
+
+def compose(fresh: np.ndarray, entry: np.ndarray, exits: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Parallel prefix scan of the chunks' state maps within each text (fresh: its first chunk).
+
+    Gives for each chunk whether all maps up to it fit together (each is entered in the state that the one before it is left in), the count
+    up to it, and the state it is left in. A round composes each map with the one that ends a power of two before it.
+    """
+    ok = fresh.copy()
+    ok[1:] |= entry[1:] == exits[:-1]
+    done, total, step = fresh.copy(), counts.copy(), 1
+    while not done.all():
+        before, more = slice(None, -step), np.flatnonzero(~done[step:]) + step
+        if not len(more):
+            break
+        ok_, total_, done_ = ok[before][more - step], total[before][more - step], done[before][more - step]
+        ok[more] &= ok_
+        total[more] += total_
+        done[more] = done_
+        step *= 2
+    return ok, total, exits
 
 
 _lock = threading.Lock()
@@ -375,12 +315,24 @@ def transducer(path: str) -> CountTransducer:
         return _open(path)
 
 
+@lru_cache(maxsize=2)
+def _library(path: str):
+    """The tokenizer of a file that cannot be compiled, None for others."""
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(path)
+    return None if is_byte_level(tokenizer) else tokenizer
+
+
 def _counted(batches: Iterator[pa.RecordBatch], path: str, limit: int) -> Iterator[pa.RecordBatch]:
-    for batch in text_slices(batches, 1, 4 * BATCH_CHARS):
-        texts = batch.column(1).to_pylist()
-        n = transducer(path).count_all(texts)
-        size = np.array([len(t.encode("utf-8", "surrogatepass")) if t else 0 for t in texts], np.int64)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(size, pa.int64()), pa.array(n, pa.int64()), pa.array(n > limit)], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
+    for batch in text_slices(batches, 1, BATCH_BYTES):
+        library = _library(path)
+        if library:
+            n = np.array([len(library.encode(t or "", add_special_tokens=False).ids) for t in batch.column(1).to_pylist()], np.int64)
+        else:
+            n = transducer(path).count_all(batch.column(1))
+        size = pc.fill_null(pc.binary_length(batch.column(1)), 0).cast(pa.int64())
+        yield pa.RecordBatch.from_arrays([batch.column(0), size, pa.array(n, pa.int64()), pa.array(n > limit)], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
 
 def count_tokens(docs: DataFrame, path: str, *, id_col: str = "doc_id", text_col: str = "text", limit: int = 1024) -> DataFrame:

@@ -106,6 +106,40 @@ def test_transducer_over_chunks_and_clears(library):
     assert t.count_all(texts).tolist() == want and t.n_edges < token_counts.MOST_EDGES
 
 
+@pytest.mark.parametrize("warm_up", [48, 1, 0])
+def test_state_maps_compose(library, monkeypatch, warm_up):
+    """Pre-tokens over many chunks, entered in states that are guessed from few bytes or none: what was wrong is found and run again."""
+    monkeypatch.setattr(token_counts, "WARM_UP", warm_up)
+    rng, t = random.Random(warm_up), token_counts.CountTransducer(PATH)
+    texts = ["".join(rng.choice("etaoinshrdlu") for _ in range(n)) for n in (1, 127, 128, 129, 1000, 5000)] + ["a" * 1000, "9" * 700, " " * 600 + "x", "日本" * 300, "", "<|endoftext|>" * 20 + "ab" * 400, "x<|endoftext|>"]
+    assert t.count_all(texts).tolist() == [len(library.encode(x, add_special_tokens=False).ids) for x in texts]
+
+
+def test_prefix_scan():
+    rng = np.random.default_rng(5)
+    for n in (1, 2, 7, 100):
+        fresh = rng.random(n) < 0.2
+        fresh[0] = True
+        entry, exits, counts = rng.integers(0, 2, n), rng.integers(0, 2, n), rng.integers(-3, 9, n)
+        ok, total, left = token_counts.compose(fresh, entry, exits, counts)
+        for k in range(n):
+            a = max(i for i in range(k + 1) if fresh[i])
+            assert total[k] == counts[a : k + 1].sum() and ok[k] == all(entry[i] == exits[i - 1] for i in range(a + 1, k + 1)) and left[k] == exits[k]
+
+
+def test_transducer_equals_the_library_on_many_texts(library):
+    rng, t = random.Random(12), token_counts.CountTransducer(PATH)
+    marks = [*MARKS, "<|endoftext|>", "<|endof", "text|>", "the", "ing", "\u0301", "٣"]
+    texts = ["".join(rng.choice(marks) for _ in range(rng.randint(0, 30))) for _ in range(10_000)]
+    want = [len(library.encode(x, add_special_tokens=False).ids) for x in texts]
+    assert [n for i in range(0, len(texts), 700) for n in t.count_all(texts[i : i + 700]).tolist()] == want
+
+
+def test_merges_are_the_librarys(library):
+    m = token_counts.transducer(PATH).merges
+    assert len(m.tokens) > 50_000 and all(m.merge(x.encode()) == library.encode(x, add_special_tokens=False).ids for x in ("hello", "zzzz", "Ünïcödé", "abababab", "9999999"))
+
+
 @given(st.lists(st.one_of(st.integers(0, 1), st.integers(0, 60_000), st.integers(0, 2**64 - 1)), max_size=900))
 @settings(max_examples=150, deadline=None)
 def test_simple8b_round_trip(ids):
