@@ -8,7 +8,8 @@ out as pairs of blocks, each a group of its own.
 
 Bits and tables follow from the number of classes and the recall wanted at the threshold itself; closer pairs are found more
 surely. Edge cases: vectors that are null, empty, zero or hold null or non-finite components link with nothing; vectors of
-different lengths never meet; repeated rows are linked rows of one class; a null vec_id stands for no component; an empty table gives no rows.
+different lengths never meet; repeated rows are linked rows of one class; a null vec_id stands for no component; components as large or as
+small as double precision has them are scaled first; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -25,17 +26,27 @@ from pyspark.sql import functions as F
 from starpass.llm.components import connected_components
 from starpass.session import materialise, show_package_to_workers
 
-BLOCK = 256
+#: Classes of a block: two blocks of vectors and the matrix of their cosines are what a task holds. Classes that a bucket has on average, by the choice of bits.
+BLOCK, BUCKET = 1024, 128
 SEED = 20_240_131
 
 
 def choose_tables(n: int, threshold: float, recall: float) -> tuple[int, int]:
-    """Bits of a table's code, about log2 of the classes plus two, and the tables that reach the recall at the threshold."""
-    bits = min(40, max(8, round(math.log2(max(n, 2))) + 2))
+    """Bits of a table's code, such that buckets of evenly spread classes have about BUCKET, and the tables that reach the recall at the threshold.
+
+    Comparing within a bucket is a matrix product, far cheaper than moving a vector once more for another table.
+    """
+    bits = min(31, max(6, round(math.log2(max(n, 2) / BUCKET))))
     agree = (1 - math.acos(min(1.0, threshold)) / math.pi) ** bits
     return bits, max(1, math.ceil(math.log(1 - recall) / math.log(1 - agree))) if agree < 1 else 1
 
 
+def unit(vectors: np.ndarray) -> np.ndarray:
+    """Each vector by its length; divided by the largest magnitude first, so that no square overflows or vanishes."""
+    scaled = vectors / np.abs(vectors).max(axis=1)[:, None]
+    return scaled / np.sqrt((scaled * scaled).sum(axis=1))[:, None]
+
+
 @lru_cache(maxsize=8)
 def _planes(dim: int, bits: int, tables: int) -> np.ndarray:
     return np.random.default_rng([SEED, dim]).standard_normal((dim, bits * tables))
@@ -55,8 +66,8 @@ def _hashed(batches: Iterator[pa.RecordBatch], bits: int, tables: int) -> Iterat
         codes = np.zeros((len(sizes), tables), np.int64)
         for dim in np.unique(sizes).tolist():
             rows = np.flatnonzero(sizes == dim)
-            codes[rows] = sign_codes(flat[starts[rows][:, None] + np.arange(dim)], bits, tables)
-        listed = pa.ListArray.from_arrays(pa.array(np.arange(0, codes.size + 1, tables), pa.int32()), pa.array(codes.ravel()))
+            codes[rows] = sign_codes(unit(flat[starts[rows][:, None] + np.arange(dim)]), bits, tables)
+        listed = pa.ListArray.from_arrays(pa.array(np.arange(0, codes.size + 1, tables), pa.int32()), pa.array(codes.ravel().astype(np.int32)))
         yield pa.RecordBatch.from_arrays([*batch.columns[:3], listed], ["class_id", "vector", "copies", "codes"])
 
 
@@ -95,16 +106,17 @@ def _linked(batches: Iterator[pa.RecordBatch], threshold: float) -> Iterator[pa.
     def finish(rows: pa.Table) -> pa.RecordBatch:
         key = np.stack([np.asarray(rows[c]) for c in ("table", "dim", "code", "i", "j")], axis=1)
         cuts = np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1
+        ids_, copies_, block_ = (np.asarray(rows[c]) for c in ("class_id", "copies", "block"))
+        lists = rows["vector"].combine_chunks()
+        at, flat = np.asarray(lists.offsets, np.int64) - lists.offsets[0].as_py(), np.asarray(lists.flatten())
+        codes_ = np.asarray(rows["codes"].combine_chunks().flatten()).reshape(len(key), -1)
         found = []
         for s, e in zip([0, *cuts.tolist()], [*cuts.tolist(), len(key)], strict=True):
             if e - s < 2:
                 continue
-            part = rows.slice(s, e - s).combine_chunks()
-            ids, copies, block = (np.asarray(part[c]) for c in ("class_id", "copies", "block"))
-            vectors = np.array(part["vector"].to_pylist(), np.float64)
-            vectors /= np.sqrt((vectors * vectors).sum(axis=1))[:, None]
-            table, _, _, i, j = key[s].tolist()
-            codes = np.array(part["codes"].to_pylist(), np.int64)
+            ids, copies, block, codes = ids_[s:e], copies_[s:e], block_[s:e], codes_[s:e]
+            table, dim, _, i, j = key[s].tolist()
+            vectors = unit(flat[at[s] : at[e]].astype(np.float64).reshape(-1, dim))
             found.append(_compare(ids, np.flatnonzero(block == i), np.flatnonzero(block == j) if i != j else np.zeros(0, np.int64), vectors, copies, codes, table, threshold))
         columns = [np.concatenate(x) for x in zip(*found, strict=True)] if found else [np.zeros(0, np.int64)] * 3
         return pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in columns], ["class_id", "links", "least"])
@@ -132,12 +144,14 @@ def near_duplicates(vectors: DataFrame, *, threshold: float = 0.95, recall: floa
     """vec_id, n_links, component_id and kept of every vector."""
     spark = vectors.sparkSession
     show_package_to_workers(spark)
-    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast("array<double>").alias("vector"))
+    # Vectors of floats travel as they are; all that is computed of them is in double precision.
+    kind = "float" if vectors.schema[vector_col].dataType.simpleString() == "array<float>" else "double"
+    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(vector_col).cast(f"array<{kind}>").alias("vector"))
     usable = F.coalesce(F.forall("vector", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists("vector", lambda x: x != 0), F.lit(False))
     classes = rows.where(usable).groupBy("vector").agg(F.min("vec_id").alias("least_id"), F.count("*").alias("copies"))
     classes, _ = materialise(classes.where("least_id is not null").select(F.col("least_id").alias("class_id"), "vector", "copies"), "classes")
     bits, tables = choose_tables(classes.count(), threshold, recall)
-    hashed, _ = materialise(classes.mapInArrow(lambda it: _hashed(it, bits, tables), "class_id long, vector array<double>, copies long, codes array<bigint>"), "hashed")
+    hashed, _ = materialise(classes.mapInArrow(lambda it: _hashed(it, bits, tables), f"class_id long, vector array<{kind}>, copies long, codes array<int>"), "hashed")
     entries = hashed.select("class_id", F.size("vector").alias("dim"), F.posexplode("codes").alias("table", "code"))
     sizes = entries.groupBy("table", "dim", "code").agg(F.count("*").alias("n")).where("n > 1")
     sizes, _ = materialise(sizes, "bucket-sizes")  # so that the join is of two exchanges, which Spark can deal anew for a crowded bucket
@@ -159,7 +173,7 @@ def near_duplicates(vectors: DataFrame, *, threshold: float = 0.95, recall: floa
 
 def brute_force(vectors: list[tuple[int, list[float] | None]], threshold: float = 0.95) -> dict[int, tuple[int, int]]:
     """Links and component of each vector from all pairs, to measure recall on small tables."""
-    good = [(i, np.array(v, np.float64)) for i, v in vectors if v and all(x is not None and math.isfinite(x) for x in v) and any(v)]
+    good = [(i, unit(np.array([v], np.float64))[0]) for i, v in vectors if v and all(x is not None and math.isfinite(x) for x in v) and any(v)]
     out = {i: [0, i] for i, _ in vectors}
     parent = {i: i for i, _ in vectors}
 
@@ -170,7 +184,7 @@ def brute_force(vectors: list[tuple[int, list[float] | None]], threshold: float
 
     for k, (i, v) in enumerate(good):
         for j, w in good[k + 1 :]:
-            if len(v) == len(w) and v @ w / math.sqrt((v @ v) * (w @ w)) >= threshold:
+            if len(v) == len(w) and v @ w >= threshold:
                 out[i][0] += 1
                 out[j][0] += 1
                 a, b = sorted((root(i), root(j)))

@@ -168,7 +168,10 @@ def near_vectors(seed=1, dim=16):
     return out
 
 
-def test_embeddings(spark):
+@pytest.mark.parametrize("block", [1024, 40])
+def test_embeddings(spark, monkeypatch, block):
+    """Also where buckets are dealt out as pairs of blocks."""
+    monkeypatch.setattr(embedding_dedup, "BLOCK", block)
     vectors = near_vectors()
     got = embedding_dedup.near_duplicates(spark.createDataFrame([(i, v, 0, 1) for i, v in enumerate(vectors)], "vec_id bigint, embedding array<double>, label int, copies int")).collect()
     want = embedding_dedup.brute_force(list(enumerate(vectors)))
@@ -187,6 +190,28 @@ def test_embeddings_table_and_empty(spark):
     assert embedding_dedup.near_duplicates(spark.createDataFrame([], "vec_id bigint, embedding array<float>")).count() == 0
 
 
+def test_embeddings_of_extreme_magnitudes(spark):
+    """Nearly equal vectors link and others do not, whatever their scale."""
+    v, w, x = [1.0, 2.0, -3.0, 0.5], [1.0, 2.01, -3.0, 0.5], [-2.0, 1.0, 0.1, 3.0]
+    rows = [(k, [scale * c for c in one]) for k, (one, scale) in enumerate((one, scale) for scale in (1e200, 1e-200, 1e307, 1e-320, 1.0) for one in (v, w, x))]
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")).collect()}
+    assert got == embedding_dedup.brute_force(rows) and got[0] == (9, 0) and got[2] == (4, 2)
+
+
+def test_embeddings_at_the_threshold(spark):
+    """Pairs whose cosine is just above the threshold are the hardest to meet: the recall is what the tables were chosen for."""
+    rng, rows = np.random.default_rng(3), []
+    for k in range(1500):
+        a = rng.standard_normal(64)
+        b = rng.standard_normal(64)
+        a /= np.linalg.norm(a)
+        b -= (a @ b) * a
+        b /= np.linalg.norm(b)
+        rows += [(2 * k, a.tolist()), (2 * k + 1, (0.9505 * a + math.sqrt(1 - 0.9505**2) * b).tolist())]
+    got = embedding_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")).where("n_links > 0").count()
+    assert got >= 0.97 * len(rows)
+
+
 def test_tables_reach_the_recall():
     for n in (10, 10_000, 10**9):
         bits, tables = embedding_dedup.choose_tables(n, 0.95, 0.99)
