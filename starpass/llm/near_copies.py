@@ -6,8 +6,8 @@ shingle, members of a list are candidates, and nothing at or above the similarit
 holds repeatedly come last in the order, so that common passages make few lists; the order changes costs, not results.
 
 Equal sets are one class. Candidates are verified in two rounds: first the links that the SimHash search finds among the sets' fingerprints, and
-the members of each list along a tree, at a cost linear in the list; then all pairs of a list whose members the first round has not brought
-into one component. Before whole sets are compared, the sizes of two sets and their parities rule most candidates out: a parity is
+the members of each list along a tree, at a cost linear in the list; then, in lists whose members the first round has not brought
+into one component, those of different components, in blocks that are compared within a task and give only pairs that may be near. Before whole sets are compared, the sizes of two sets and their parities rule most candidates out: a parity is
 a row of bits, about as many as the set has shingles, each flipped by every shingle that falls on it, so that two sets differ in at least as many
 shingles as their parities in bits. The longer of two parities is folded to the shorter one's length, which keeps this so.
 
@@ -44,6 +44,8 @@ PARITY, MOST_PARITY = 512, 1 << 20
 RADIUS = 2
 #: Members of a list that one member is compared with in the first round.
 FAN = 64
+#: Members of a block; a longer list is dealt out as pairs of blocks.
+BLOCK = 512
 
 
 def shingle_set(text: str | None, width: int) -> np.ndarray:
@@ -200,14 +202,77 @@ def _tree_pairs(lists: DataFrame) -> DataFrame:
     return placed.select(F.get("members", F.floor((F.col("i") - 1) / FAN).cast("int")).alias("a"), "b")
 
 
-def _open_pairs(lists: DataFrame, linked: DataFrame) -> DataFrame:
-    """All pairs of a list that are in different components."""
-    flat = lists.where(F.size("members") > 2).select("list_id", F.explode("members").alias("of_set"))
-    named = flat.join(linked, F.col("of_set") == F.col("id"), "left").select("list_id", "of_set", F.coalesce("component", "of_set").alias("component"))
-    grouped = named.groupBy("list_id").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.collect_list(F.struct("of_set", "component")).alias("members"))
-    placed = grouped.where("low <> high").select("members", F.explode("members").alias("m"))
-    others = F.filter("members", lambda x: (x["component"] != F.col("m.component")) & (F.col("m.of_set") < x["of_set"]))
-    return placed.select(F.col("m.of_set").alias("a"), F.explode(F.transform(others, lambda x: x["of_set"])).alias("b"))
+def _fold(parity: np.ndarray, words: int) -> np.ndarray:
+    return parity if parity.shape[-1] == words else parity[..., :words] ^ parity[..., words:]
+
+
+def _may_be_near(sets: np.ndarray, component: np.ndarray, n: np.ndarray, parity: list[np.ndarray], block: np.ndarray, i: int, j: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of members of blocks i and j, of different components, that sizes and parities leave open."""
+    words = np.array([len(p) for p in parity])
+    left, right = np.flatnonzero(block == i), np.flatnonzero(block == j)
+    out = []
+    for w in np.unique(words[left]).tolist():
+        for v in (w, 2 * w, w // 2):
+            other = right[words[right] == v]
+            if not len(other):
+                continue
+            theirs = _fold(np.stack([parity[k] for k in other.tolist()]), min(v, w))
+            for k in left[words[left] == w].tolist():
+                open_ = (component[other] != component[k]) & (SHARE[1] * np.minimum(n[other], n[k]) >= SHARE[0] * np.maximum(n[other], n[k]))
+                if i == j:
+                    open_ &= sets[other] > sets[k]
+                some = np.flatnonzero(open_)
+                if len(some):
+                    apart = np.bitwise_count(theirs[some] ^ _fold(parity[k], min(v, w))).sum(axis=1, dtype=np.int64)
+                    near = other[some[apart * (SHARE[1] + SHARE[0]) <= (SHARE[1] - SHARE[0]) * (n[other[some]] + n[k])]]
+                    if len(near):
+                        out.append((np.full(len(near), sets[k]), sets[near]))
+    return out
+
+
+def _compared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Groups (list_id, i, j) arrive sorted; one may go on in the next batch."""
+    held: list[pa.RecordBatch] = []
+
+    def finish(rows: pa.Table) -> pa.RecordBatch:
+        rows = rows.combine_chunks()
+        list_id, i, j, block, sets, component, n = (np.asarray(rows[c]).astype(np.int64) for c in ("list_id", "i", "j", "block", "of_set", "component", "n"))
+        lists = rows["parity"].combine_chunks()
+        at, flat = np.asarray(lists.offsets, np.int64) - lists.offsets[0].as_py(), np.asarray(lists.flatten()).view(np.uint64)
+        cuts = [0, *(np.flatnonzero((np.diff(list_id) != 0) | (np.diff(i) != 0) | (np.diff(j) != 0)) + 1).tolist(), len(i)]
+        found = [pair for s, e in zip(cuts[:-1], cuts[1:], strict=True) for pair in _may_be_near(sets[s:e], component[s:e], n[s:e], [flat[at[k] : at[k + 1]] for k in range(s, e)], block[s:e], int(i[s]), int(j[s]))]
+        a, b = (np.concatenate([np.zeros(0, np.int64), *(x[k] for x in found)]) for k in (0, 1))
+        return pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        key = np.stack([np.asarray(batch.column(k)).astype(np.int64) for k in range(3)], axis=1)
+        last = int(np.flatnonzero((key != key[-1]).any(axis=1)).max(initial=-1)) + 1
+        before = np.array([held[0].column(k)[0].as_py() for k in range(3)])
+        if not last and (before == key[-1]).all():
+            continue  # all that is held is one group
+        done = pa.Table.from_batches([*held[:-1], batch.slice(0, last)])
+        if done.num_rows:
+            yield finish(done)
+        held = [batch.slice(last)]
+    if held:
+        yield finish(pa.Table.from_batches(held))
+
+
+def _open_pairs(lists: DataFrame, linked: DataFrame, classes: DataFrame) -> DataFrame:
+    """Members of a list that are in different components, where sizes and parities leave it open whether they are near."""
+    flat = lists.where(F.size("members") > 2).select("list_id", F.size("members").alias("size"), F.explode("members").alias("of_set"))
+    named = flat.join(linked, F.col("of_set") == F.col("id"), "left").select("list_id", "size", "of_set", F.coalesce("component", "of_set").alias("component"))
+    named, _ = materialise(named, "named-lists")
+    mixed, _ = materialise(named.groupBy("list_id").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("list_id"), "mixed-lists")
+    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
+    placed = named.join(mixed, "list_id", "left_semi").select("list_id", "of_set", "component", blocks.alias("m"), F.pmod(F.xxhash64("of_set"), blocks).cast("int").alias("block"))
+    met = placed.select("*", F.explode(F.transform(F.sequence(F.lit(0), F.col("m") - 1), lambda x: F.struct(F.least(x, F.col("block")).alias("i"), F.greatest(x, F.col("block")).alias("j")))).alias("at"))
+    full = met.join(classes.select("of_set", "n", "parity"), "of_set").select("list_id", F.col("at.i").alias("i"), F.col("at.j").alias("j"), "block", "of_set", "component", "n", "parity")
+    tasks = int(lists.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return full.repartition(tasks, "list_id", "i", "j").sortWithinPartitions("list_id", "i", "j").mapInArrow(_compared, "a long, b long")
 
 
 def near_copies(docs: DataFrame, *, width: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -223,7 +288,7 @@ def near_copies(docs: DataFrame, *, width: int = 5, id_col: str = "doc_id", text
     _free(docs.sparkSession, sketches_at)
     sketches = narrow
     links = _verified(_fingerprint_pairs(classes).unionAll(_tree_pairs(lists)), classes, rows, width)
-    links = links.unionAll(_verified(_open_pairs(lists, connected_components(links)), classes, rows, width))
+    links = links.unionAll(_verified(_open_pairs(lists, connected_components(links), classes), classes, rows, width))
     linked = connected_components(links)
     of, _ = materialise(classes.join(linked, F.col("of_set") == F.col("id"), "left").select("of_set", "least", F.coalesce("component", "of_set").alias("component")), "members")
     _free(docs.sparkSession, classes_at, lists_at)

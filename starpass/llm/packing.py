@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import CACHE_SEGMENTS, encoder, text_slices, with_end
+from starpass.llm.tokens import CACHE_SEGMENTS, ENCODED_BYTES, encoder, text_slices, with_end
 from starpass.session import show_package_to_workers
 
 SCHEMA = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, bucket int"
@@ -53,7 +53,7 @@ def cut_pieces(tokens: np.ndarray, longest: int) -> tuple[np.ndarray, np.ndarray
 def _pieces(batches: Iterator[pa.RecordBatch], path: str, end_id: int, longest: int, with_ids: bool, cache_segments: int) -> Iterator[pa.RecordBatch]:
     task = TaskContext.get().partitionId() << NUMBER_BITS
     held = np.zeros(longest.bit_length(), np.int64)  # sequences in each bucket so far
-    for batch in text_slices(batches, 1):
+    for batch in text_slices(batches, 1, ENCODED_BYTES):
         ids, ends = with_end(*encoder(path, cache_segments).encode_array(batch.column(1)), end_id)
         tokens = np.diff(ends)
         doc, start, length = cut_pieces(tokens, longest)

@@ -24,7 +24,7 @@ from starpass.session import show_package_to_workers
 
 BITS = 16
 BLOCKS = 4
-BATCH_BYTES = 1 << 20
+BATCH_BYTES = 1 << 19
 PAD = b"\0\0\0"
 #: The symbols that are counted.
 SYMBOLS = b"#*$%&|<>"

@@ -20,7 +20,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import encoder, text_slices, with_end
+from starpass.llm.tokens import ENCODED_BYTES, encoder, text_slices, with_end
 from starpass.session import scratch_path, show_package_to_workers
 
 # Fixed values of the coding: ids in a word, and bits of each, by selector. Selector 0 is the escape.
@@ -166,7 +166,7 @@ def _chunks(batches: Iterator[pa.RecordBatch], path: str, end_id: int) -> Iterat
         ]
         return pa.RecordBatch.from_arrays(columns, ["part", "chunk", "ids_before", "n_ids", "doc_ids", "doc_lengths", "block_words", "words"])
 
-    for batch in text_slices(batches, 1):
+    for batch in text_slices(batches, 1, ENCODED_BYTES):
         ids, ends = with_end(*encoder(path).encode_array(batch.column(1)), end_id)
         row = 0
         while row < batch.num_rows:  # a chunk closes behind the document that brings it to its size

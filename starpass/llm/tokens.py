@@ -9,6 +9,7 @@ keys are the pre-token's bytes themselves, not hashes. Other kinds of tokenizer
 from __future__ import annotations
 
 import ctypes
+import os
 import threading
 from collections.abc import Iterator
 from functools import lru_cache
@@ -25,6 +26,8 @@ CONTRACTIONS = ("'s", "'t", "'re", "'ve", "'m", "'ll", "'d")
 CACHE_SEGMENTS = 600_000
 #: Bytes of a pre-token that is kept in the table of numbers; longer ones are kept by a dictionary of at most LONG_SEGMENTS.
 KEY_BYTES, LONG_SEGMENTS = 15, 50_000
+#: Bytes of text that are encoded at once; what numpy makes of them meanwhile is some forty times as much.
+ENCODED_BYTES = 1 << 19
 PAD = 16
 _MASKS = np.array([(1 << (8 * k)) - 1 for k in range(9)], np.uint64)
 _MIX, _MIX2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -204,6 +207,7 @@ class SegmentEncoder:
     """Ids of whole texts under one tokenizer file of the tokenizers library."""
 
     def __init__(self, path: str, cache_segments: int = CACHE_SEGMENTS):
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core, and threads keep memory of their own
         from tokenizers import Tokenizer
         from tokenizers.pre_tokenizers import CharDelimiterSplit
 
@@ -379,7 +383,7 @@ def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-def text_slices(batches: Iterator[pa.RecordBatch], column: int, budget: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def text_slices(batches: Iterator[pa.RecordBatch], column: int, budget: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """The same rows in batches with about so many bytes of text: what Python makes of a batch stays small."""
     for batch in batches:
         sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False).astype(np.int64)

@@ -50,6 +50,7 @@ def edited(seed=2):
 def test_stage_is_exact(spark, monkeypatch, fan, sample):
     monkeypatch.setattr(near_copies, "FAN", fan)
     monkeypatch.setattr(near_copies, "SAMPLE", sample)
+    monkeypatch.setattr(near_copies, "BLOCK", 512 if fan > 1 else 3)  # and lists that are dealt out as pairs of blocks
     texts = edited()
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
     want = set(near_by_hand(texts).values())
