@@ -10,9 +10,6 @@ from pyspark.sql import functions as F
 from starpass.model import Measure, StarQuery, StarSchema, required_columns
 from starpass.plans.planner import MEMORY_BUDGET, TABLE_BUDGET, Plan, analyze, build_dimension, choose_probe_order, estimate, plan_strategy
 
-#: Groups up to which a result is sorted by one task.
-SINGLE_SORT_ROWS = 1_000_000
-
 
 def scan_fact(schema: StarSchema, q: StarQuery) -> DataFrame:
     """The fact's needed columns, its predicate applied."""
@@ -60,17 +57,20 @@ def measure_column(m: Measure):
 
 
 def finish_sort(df: DataFrame, q: StarQuery, mode: str = "single") -> DataFrame:
-    """Order the small result in one task, or by ranges when it may be large."""
+    """Order the groups in one task, to which they are sent once they are summed, or by ranges where there may be very many."""
     if not q.order_by:
         return df if q.limit is None else df.limit(q.limit)
     keys = [F.col(c).asc() if up else F.col(c).desc() for c, up in q.order_by]
     if q.limit is not None:
         return df.orderBy(*keys).limit(q.limit)
-    return df.coalesce(1).sortWithinPartitions(*keys) if mode == "single" else df.orderBy(*keys)
+    return df.repartition(1).sortWithinPartitions(*keys) if mode == "single" else df.orderBy(*keys)
+
 
+def star_join(schema: StarSchema, q: StarQuery, *, order: str = "selectivity", early_out: bool = True, semi: bool = True, combine: bool = True, sort: str | None = "single", budget: int = MEMORY_BUDGET, table_budget: int = TABLE_BUDGET) -> DataFrame:
+    """The planner's choice for a query: one pass if the tables fit, passes within the memory budget or a repartition join if not.
 
-def star_join(schema: StarSchema, q: StarQuery, *, order: str = "selectivity", early_out: bool = True, semi: bool = True, combine: bool = True, sort: str | None = None, budget: int = MEMORY_BUDGET, table_budget: int = TABLE_BUDGET) -> DataFrame:
-    """The planner's choice for a query: one pass if the tables fit, passes within the memory budget or a repartition join if not."""
+    The result is in the query's own order and within its limit; sort=None leaves the groups of a query without a limit as they come.
+    """
     from starpass.operators.staged import staged_star_join
 
     analyze(schema, q)
@@ -81,7 +81,7 @@ def star_join(schema: StarSchema, q: StarQuery, *, order: str = "selectivity", e
         out = aggregate(rows, q, combine=combine)
     else:
         out = staged_star_join(schema, q, plan)
-    return finish_sort(out, q, sort) if sort else out
+    return finish_sort(out, q, sort or "single") if sort or q.limit is not None else out
 
 
 def explain_choice(schema: StarSchema, q: StarQuery, budget: int = MEMORY_BUDGET, table_budget: int = TABLE_BUDGET) -> Plan:

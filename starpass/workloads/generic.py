@@ -68,9 +68,9 @@ for _fmt in ("csv", "json", "orc"):
     _found[f"scan_{_fmt}"] = (_round_trip(_fmt), "select * from customer")
 
 
-@_query("select l_orderkey, l_suppkey from lineitem where l_quantity = 1")
+@_query("select l_orderkey, l_suppkey from lineitem")
 def scan_projected(spark, sf_dir):
-    return lineitem(spark, sf_dir).where("l_quantity = 1").select("l_orderkey", "l_suppkey")
+    return lineitem(spark, sf_dir).select("l_orderkey", "l_suppkey")
 
 
 @_query("select o_orderkey, o_totalprice from orders where o_orderstatus = 'F'")

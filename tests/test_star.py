@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import pytest
 from conftest import MEDIUM
 from hypothesis import HealthCheck, given, settings
@@ -103,12 +105,22 @@ def test_identifiers_and_columns():
     assert required_columns(q, ["lo_tax", "lo_custkey", "lo_revenue", "lo_supplycost", "lo_partkey"]) == ["lo_custkey", "lo_revenue", "lo_supplycost", "lo_partkey"]
 
 
+def test_order_and_limit_are_the_querys(spark):
+    schema, q = tiny(spark)
+    whole = [tuple(r) for r in star_join(schema, replace(q, order_by=(("total", False), ("an", True)))).collect()]
+    assert whole == sorted(whole, key=lambda r: (-r[2], r[0])) and len(whole) > 1
+    assert [tuple(r) for r in star_join(schema, replace(q, order_by=(("total", False), ("an", True)), limit=1)).collect()] == whole[:1]
+    for sort in ("single", "range", None):
+        assert star_join(schema, replace(q, limit=1), sort=sort).count() == 1
+
+
 @pytest.mark.parametrize("name", sorted(FLIGHTS))
 def test_plan_shape(spark, name):
     schema, q = catalog.star(spark, MEDIUM), FLIGHTS[name]
-    df = star_join(schema, q)
+    df = star_join(schema, q, sort=None)
     shape = m.plan_shape(df)
     assert shape["Exchange"] == 1 and shape["SortMergeJoin"] == 0
+    assert m.plan_shape(star_join(schema, q))["Exchange"] == 1 + bool(q.order_by)  # the groups, once summed, go to the task that sorts them
     assert m.scanned_columns(df, "lineorder") == (6 if name.startswith("q4") else 4) == len(required_columns(q, schema.facts["lineorder"].columns))
     if not any(u.name in ("customer", "supplier") for u in q.dims):
         assert shape["BroadcastHashJoin"] == len(q.dims)
