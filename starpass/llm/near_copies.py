@@ -79,8 +79,10 @@ def common_shingles(rows: DataFrame, width: int) -> tuple[np.ndarray, np.ndarray
     every = max(1, rows.count() // SAMPLE)
     some = rows.where(F.pmod("text_key", F.lit(every)) == 0).select("doc_id", "text")
     counted = some.mapInArrow(lambda it: _shingled(it, width), "shingles array<long>").select(F.explode("shingles").alias("s")).groupBy("s").agg(F.count("*").alias("n")).where("n > 1")
-    found = sorted((r["s"] & (1 << 64) - 1, r["n"]) for r in counted.orderBy(F.desc("n"), "s").limit(MOST_COMMON).collect())
-    return np.array([s for s, _ in found], np.uint64), np.array([n for _, n in found], np.int64)
+    found = counted.orderBy(F.desc("n"), "s").limit(MOST_COMMON).toArrow()
+    common, times = found["s"].to_numpy().view(np.uint64), found["n"].to_numpy()
+    order = np.argsort(common)
+    return common[order], times[order]
 
 
 def prefix_of(shingles: np.ndarray, common: np.ndarray, times: np.ndarray) -> np.ndarray:

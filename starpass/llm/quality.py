@@ -19,12 +19,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from starpass.llm.tokens import sub_batches, text_slices
+from starpass.llm.tokens import give_back, sub_batches, text_slices
 from starpass.session import show_package_to_workers
 
 BITS = 16
 BLOCKS = 4
 BATCH_BYTES = 1 << 19
+#: Features that one step of the fit handles at a time on the driver.
+FIT_SLICE = 1 << 19
 PAD = b"\0\0\0"
 #: The symbols that are counted.
 SYMBOLS = b"#*$%&|<>"
@@ -170,12 +172,14 @@ def fit(docs: DataFrame, labels: DataFrame, *, rows_per_class: int = 1000, held_
     weight = np.where(test, 0, np.where(y == 1, 1 / max(1, ((y == 1) & ~test).sum()), 1 / max(1, ((y == 0) & ~test).sum()))) / 2
     w, bias, squares, bias_square = np.zeros(size), 0.0, np.full(size, 1e-12), 1e-12
 
+    slices = [slice(a, a + FIT_SLICE) for a in range(0, len(index), FIT_SLICE)]
+
     def scores() -> np.ndarray:
-        return np.bincount(row, w[index] * share, len(y)) + bias
+        return sum((np.bincount(row[x], w[index[x]] * share[x], len(y)) for x in slices), np.zeros(len(y))) + bias
 
     for _ in range(rounds):  # full-batch gradient steps, scaled for each feature by what its gradients have been
         slope = (1 / (1 + np.exp(-np.clip(scores(), -30, 30))) - y) * weight
-        g = np.bincount(index, slope[row] * share, size) + penalty * w
+        g = sum((np.bincount(index[x], slope[row[x]] * share[x], size) for x in slices), penalty * w)
         squares += g * g
         w -= 2.0 * g / np.sqrt(squares)
         bias_square += slope.sum() ** 2
@@ -190,6 +194,8 @@ def fit(docs: DataFrame, labels: DataFrame, *, rows_per_class: int = 1000, held_
         p = 1 / (1 + np.exp(-np.clip(x @ line, -30, 30)))
         grad = x.T @ (prior * (p - t)) + 1e-3 * (line - [1.0, 0.0])
         line = line - np.linalg.solve((x * (prior * p * (1 - p))[:, None]).T @ x + 1e-3 * np.eye(2), grad)
+    del index, share, row, squares
+    give_back()
     return QualityModel(w.astype(np.float32), float(bias), float(line[0]), float(line[1]), threshold)
 
 

@@ -27,7 +27,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from starpass.llm.components import connected_components
-from starpass.llm.tokens import sub_batches, text_slices
+from starpass.llm.tokens import give_back, sub_batches, text_slices
 from starpass.session import materialise, show_package_to_workers
 
 SEED = 42
@@ -144,8 +144,7 @@ def correlated_groups(n: int, both: np.ndarray, m: int) -> list[list[int]]:
 
 def sample_differences(fps: DataFrame) -> np.ndarray:
     """The exclusive or of all pairs of a bounded sample of the fingerprints, the first by their hash."""
-    rows = fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(SAMPLE).collect()
-    fp = np.array([r["fp"] for r in rows], np.int64).view(np.uint64)
+    fp = fps.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(SAMPLE).toArrow()["fp"].to_numpy().view(np.uint64)
     i, j = np.triu_indices(len(fp), 1)
     return fp[i] ^ fp[j]
 
@@ -217,6 +216,7 @@ def near_pairs(fps: DataFrame, radius: int, bucket: int | None = None) -> DataFr
     """
     bucket = 2 * points_named(radius) if bucket is None else bucket
     plan = plan_search(fps, radius)
+    give_back()
     parts = F.array(*[F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(F.lit(_as_long(g))).alias("block")) for i, (g, _) in enumerate(plan)])
     keys = fps.select("fp", F.inline(parts))
     sizes = keys.groupBy("part", "block").agg(F.count("*").alias("n"))
