@@ -6,6 +6,7 @@ import datetime as dt
 
 import pytest
 
+from starpass.plans import measures as m
 from starpass.schemas import schema_of
 from starpass.workloads import registry
 
@@ -38,3 +39,20 @@ def test_days_are_those_of_the_orders(spark, write):
 
 def test_no_orders_no_days(spark, write):
     assert rows(QUERIES["m_dim_table_rows_q1_3"](spark, write("orders", []))) == [("date", 0, 0, 0)]
+
+
+def test_memory_needs_follow_the_tables(spark, write):
+    write("region", [(0, "ASIA")]), write("nation", [(0, "N", 0)])
+    write("customer", [(1, "é", 0, 1.0, "AB"), (2, None, 0, 1.0, None)])  # 8 + 2 + 3 + 1 + 4 + 2 and 8 + 0 + 3 + 1 + 4 + 0 bytes
+    write("supplier", [(1, "S", 0, 1.0)]), write("part", [(1, "name", "B", "T", 5, 1.0)])  # 8 + 1 + 3 + 1 + 4; 8 + 4 + 1 + 1 + 3 + 4
+    where = write("orders", [order(1, 1998, 2, 4), order(2, 1998, 2, 4)])  # 8 ints, a date and Feb1998
+    got = {r[:3]: r[3:] for r in rows(QUERIES["m_memory_model"](spark, where))}
+    sizes = {"q1_1": [43], "q2_1": [43, 21, 17], "q3_1": [36, 17, 43], "q4_1": [43, 36, 17, 21]}
+    assert got == {(k, s, one): (m.node_memory(v, 6, s, bool(one)), 1) for k, v in sizes.items() for s in ("node", "task") for one in (0, 1)}
+
+
+def test_memory_needs_and_a_small_node(spark):
+    sizes, uses = spark.createDataFrame([("a", 60), ("b", 40)], "table string, bytes long"), spark.createDataFrame([("q", "a"), ("q", "b")], "query string, table string")
+    got = rows(m.memory_needs(sizes, uses, 6, 100))
+    assert got == sorted(("q", s, int(one), m.node_memory([60, 40], 6, s, one), int(m.predict_memory([60, 40], slots=6, memory=100, sharing=s, one_at_a_time=one))) for s in ("node", "task") for one in (False, True))
+    assert {r[4] for r in got} == {0, 1}
