@@ -9,6 +9,7 @@ import pytest
 from starpass.plans import measures as m
 from starpass.schemas import schema_of
 from starpass.workloads import registry
+from starpass.workloads.flights import FLIGHTS
 
 QUERIES = registry.queries()
 
@@ -56,3 +57,15 @@ def test_memory_needs_and_a_small_node(spark):
     got = rows(m.memory_needs(sizes, uses, 6, 100))
     assert got == sorted(("q", s, int(one), m.node_memory([60, 40], 6, s, one), int(m.predict_memory([60, 40], slots=6, memory=100, sharing=s, one_at_a_time=one))) for s in ("node", "task") for one in (False, True))
     assert {r[4] for r in got} == {0, 1}
+
+
+def item(key: int, *, price: float | None = 10.0, supplier: int | None = 1) -> tuple:
+    return (key, 1, supplier, 1, 5.0, price, 0.05, 0.02, "N", "O", dt.datetime(1998, 3, 1))
+
+
+def test_required_columns_count_their_values(spark, write):
+    write("part", [(1, "name", "B", "T", 5, 1.0)]), write("orders", [order(1, 1998, 2, 4), order(2)])
+    where = write("lineitem", [item(1), item(1, price=None), item(2, supplier=None), item(3)])  # the last has no order
+    # flight 1: price and day are missing once each; 2 and 3: day, supplier, revenue; 4: the same, of six columns
+    want = {"q1": (4, 10), "q2": (4, 9), "q3": (4, 9), "q4": (6, 15)}
+    assert rows(QUERIES["m_required_columns"](spark, where)) == sorted((k, *want[k[:2]]) for k in FLIGHTS)
