@@ -69,3 +69,12 @@ def test_required_columns_count_their_values(spark, write):
     # flight 1: price and day are missing once each; 2 and 3: day, supplier, revenue; 4: the same, of six columns
     want = {"q1": (4, 10), "q2": (4, 9), "q3": (4, 9), "q4": (6, 15)}
     assert rows(QUERIES["m_required_columns"](spark, where)) == sorted((k, *want[k[:2]]) for k in FLIGHTS)
+
+
+def test_scaleout_follows_the_rows(spark, write):
+    write("region", [(1, "AMERICA"), (2, "ASIA")]), write("nation", [(0, "N", 1), (1, "M", 2)]), write("customer", [(1, "C", 0, 1.0, "AB")])
+    write("supplier", [(1, "S", 0, 1.0), (2, "T", 1, 1.0)]), write("part", [(1, "name", "Brand#12", "T", 5, 1.0), (2, "other", "Brand#13", "T", 5, 1.0)])
+    write("events", []), write("orders", [order(1, 1998, 2, 4), order(2, 1999, 2, 4), order(3, 2010, 1, 1)])
+    where = write("lineitem", [item(1), item(1, supplier=2), item(2), item(3), (1, 2, 1, 1, 5.0, 1.0, 0.05, 0.02, "N", "O", dt.datetime(1998, 3, 1))])
+    # tables: 2,557 days, a part, a supplier; probes: 5 of days, 4 of parts, 3 of suppliers; groups: two years of one brand
+    assert rows(QUERIES["m_scaleout_model"](spark, where)) == [(n, m.scaleout_time(2559, 12, 2, n)) for n in (8, 16, 40, 80)]
