@@ -78,3 +78,16 @@ def test_scaleout_follows_the_rows(spark, write):
     where = write("lineitem", [item(1), item(1, supplier=2), item(2), item(3), (1, 2, 1, 1, 5.0, 1.0, 0.05, 0.02, "N", "O", dt.datetime(1998, 3, 1))])
     # tables: 2,557 days, a part, a supplier; probes: 5 of days, 4 of parts, 3 of suppliers; groups: two years of one brand
     assert rows(QUERIES["m_scaleout_model"](spark, where)) == [(n, m.scaleout_time(2559, 12, 2, n)) for n in (8, 16, 40, 80)]
+
+
+def test_loads_follow_the_rows(spark, write):
+    write("part", [(1, "name", "B", "T", 5, 1.0)])
+    keys = (0, 8, 48, 4887, 3)  # tasks 0, 8, 48, 0, 3; workers 0, 8, 0, 0, 3; nodes 0, 0, 0, 0, 3
+    write("orders", [order(k, 1998, 2, 4) for k in keys])
+    where = write("lineitem", [item(k) for k in (*keys, 0)])
+    assert rows(QUERIES["m_table_loads"](spark, where)) == [("node", 6), ("task", 12), ("worker", 9)]
+
+
+def test_loads_of_a_busy_cluster_are_the_formulas(spark):
+    got = dict(rows(m.dealt_loads(spark.range(100), "id", dims=3, nodes=2, slots=3, tasks=24)))
+    assert got == {s: m.table_loads(s, dims=3, nodes=2, slots=3, tasks=24) for s in ("node", "worker", "task")}
