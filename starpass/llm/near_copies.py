@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 from starpass.llm.components import connected_components
 from starpass.llm.simhash import ascii_words, majority_bits, near_pairs
 from starpass.llm.tokens import sub_batches, text_slices
-from starpass.session import materialise, release, show_package_to_workers
+from starpass.session import materialise, release, show_package_to_workers, trim_executors
 
 SEED = 42
 #: The least Jaccard similarity, as a fraction.
@@ -288,6 +288,7 @@ def near_copies(docs: DataFrame, *, width: int = 5, id_col: str = "doc_id", text
     lists, lists_at = materialise(listed.where(F.size("members") > 1).select("members").distinct().withColumn("list_id", F.monotonically_increasing_id()), "lists")
     narrow, _ = materialise(sketches.select("doc_id", "text_key", "of_set"), "members")
     _free(docs.sparkSession, sketches_at)
+    trim_executors(docs.sparkSession)  # before the Python workers that verify links
     sketches = narrow
     links = _verified(_fingerprint_pairs(classes).unionAll(_tree_pairs(lists)), classes, rows, width)
     links = links.unionAll(_verified(_open_pairs(lists, connected_components(links), classes), classes, rows, width))
