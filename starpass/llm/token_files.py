@@ -21,7 +21,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from starpass.llm.tokens import ENCODED_BYTES, encoder, text_slices, with_end
-from starpass.session import scratch_path, show_package_to_workers
+from starpass.session import scratch_path, show_package_to_workers, trim_executors
 
 # Fixed values of the coding: ids in a word, and bits of each, by selector. Selector 0 is the escape.
 COUNTS = np.array([1, 120, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2, 1], np.int64)
@@ -29,6 +29,8 @@ BITS = np.array([64, 0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30, 60], np.int6
 BLOCK = 256
 #: Ids after which a chunk closes.
 CHUNK_IDS = 1 << 17
+#: Fewer pre-tokens in the encoder's table than alone: the workers share the executor with the texts being sorted.
+TABLE_SEGMENTS = 250_000
 
 FILE_SCHEMA = "part int, chunk int, ids_before long, n_ids long, doc_ids array<bigint>, doc_lengths array<bigint>, block_words array<int>, words binary"
 
@@ -167,7 +169,7 @@ def _chunks(batches: Iterator[pa.RecordBatch], path: str, end_id: int) -> Iterat
         return pa.RecordBatch.from_arrays(columns, ["part", "chunk", "ids_before", "n_ids", "doc_ids", "doc_lengths", "block_words", "words"])
 
     for batch in text_slices(batches, 1, ENCODED_BYTES):
-        ids, ends = with_end(*encoder(path).encode_array(batch.column(1)), end_id)
+        ids, ends = with_end(*encoder(path, TABLE_SEGMENTS).encode_array(batch.column(1)), end_id)
         row = 0
         while row < batch.num_rows:  # a chunk closes behind the document that brings it to its size
             stop = min(int(np.searchsorted(ends, ends[row] + CHUNK_IDS - size)), batch.num_rows)
@@ -243,5 +245,7 @@ def read_token_files(spark: SparkSession, folder: str, *, with_ids: bool = False
 def token_digests(docs: DataFrame, path: str, **columns: str) -> DataFrame:
     """Write the token files of all documents in the shared folder and read them back."""
     out = scratch_path(docs.sparkSession, "tokens")
+    trim_executors(docs.sparkSession)
     write_token_files(docs, out, path, **columns)
+    trim_executors(docs.sparkSession)
     return read_token_files(docs.sparkSession, out)

@@ -1,4 +1,4 @@
-"""Executors that earlier work has made large begin each pipeline stage with a small heap."""
+"""Executors that earlier work has made large begin each pipeline stage, and token files, with a small heap."""
 
 from __future__ import annotations
 
@@ -6,6 +6,8 @@ import corpus_pipeline
 import pytest
 from conftest import SMALL
 
+from starpass.llm import token_files
+from starpass.llm.tokens import tokenizer_path
 from starpass.session import trim_executors
 
 
@@ -27,3 +29,10 @@ def test_stages_begin_with_a_small_heap(spark, name, stage):
     before = full_collections(spark)
     stage(spark, docs, SMALL)
     assert full_collections(spark) > before
+
+
+def test_token_files_begin_and_end_with_a_small_heap(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    before = full_collections(spark)
+    token_files.token_digests(docs, tokenizer_path())
+    assert full_collections(spark) >= before + 2
